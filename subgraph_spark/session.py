@@ -5,6 +5,7 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
+import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -36,3 +37,22 @@ def shuffle_width(spark: SparkSession) -> int:
 def plan_bytes(df: DataFrame) -> int:
     """Catalyst's size estimate of a frame, for sizing partitions; never for choosing what is computed."""
     return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+
+
+def ship(spark: SparkSession) -> SparkSession:
+    """Sends this package to the Python workers once per context, wherever they run."""
+    sc = spark.sparkContext
+    if getattr(sc, "_subgraph_shipped", False):
+        return spark
+    package = os.path.dirname(os.path.abspath(__file__))
+    folder = tempfile.mkdtemp()
+    target = os.path.join(folder, "subgraph_spark_package.zip")
+    with zipfile.ZipFile(target, "w") as z:
+        for at, _, names in os.walk(package):
+            for name in names:
+                if name.endswith(".py"):
+                    path = os.path.join(at, name)
+                    z.write(path, os.path.relpath(path, os.path.dirname(package)))
+    sc.addPyFile(target)
+    sc._subgraph_shipped = True
+    return spark
