@@ -36,7 +36,7 @@ def shuffle_width(spark: SparkSession) -> int:
 
 def plan_bytes(df: DataFrame) -> int:
     """Catalyst's size estimate of a frame, for sizing partitions; never for choosing what is computed."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
 def ship(spark: SparkSession) -> SparkSession:
