@@ -6,8 +6,9 @@ split so that no task needs the whole text:
 1. Every window of SPAN bytes has an anchor, the smallest hashed K-gram in it, which depends on the window's
    content alone; equal windows have equal anchors at equal places. Consecutive windows with the same anchor
    occurrence form a run (about 80 bytes apart). Windows of different anchors are never equal.
-2. Runs are counted by (anchor, hash of the run's bytes). Runs whose bytes occur again are repeated as a
-   whole; runs whose anchor occurs once are not repeated at all. Neither needs its text again.
+2. Anchors are counted; runs whose anchor occurs once are not repeated at all. The others are counted by
+   (anchor, hash of the run's bytes). Runs whose bytes occur again are repeated as a whole. Neither needs its
+   text again.
 3. What is left, runs of an anchor with several distinct contents, goes with its text to buckets by anchor.
    A bucket's suffix array comes from two-stage sorting: only suffixes smaller than their successors are
    sorted directly, the others are induced by scanning the character buckets in order. Adjacent common
@@ -31,6 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from subgraph_spark.llm import textbuf
+from subgraph_spark.session import cut
 
 SPAN = 200
 GRAM = 40
@@ -88,18 +90,29 @@ def runs(raw: np.ndarray, offsets: np.ndarray) -> dict[str, np.ndarray]:
 
 
 def run_rows(docs: DataFrame) -> DataFrame:
-    """Rows of all runs of docs (k, t)."""
+    """Rows of all runs of docs (k, t); ``place`` packs start, length and off as start << 16 | length << 8 | off."""
     kind = docs.schema["k"].dataType.simpleString()
 
     def work(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in textbuf.chunks(batches, "t"):
             for raw, offsets, number, base in pieces(*textbuf.buffer(part.column("t"))):
                 r = runs(raw, offsets)
-                cols = [part.column("k").take(pa.array(number[r["doc"]])), pa.array((r["start"] + base).astype(np.int64))]
-                cols += [pa.array(r["length"].astype(np.int32)), pa.array(r["off"].astype(np.int32)), pa.array(r["anchor"].view(np.int64)), pa.array(r["run"].view(np.int64))]
-                yield pa.RecordBatch.from_arrays(cols, ["k", "start", "length", "off", "anchor", "run"])
+                place = (r["start"] + base) << 16 | r["length"] << 8 | r["off"]
+                cols = [part.column("k").take(pa.array(number[r["doc"]])), *(pa.array(x.view(np.int64)) for x in (place, r["anchor"], r["run"]))]
+                yield pa.RecordBatch.from_arrays(cols, ["k", "place", "anchor", "run"])
 
-    return docs.mapInArrow(work, f"k {kind}, start long, length int, off int, anchor long, run long")
+    return docs.mapInArrow(work, f"k {kind}, place long, anchor long, run long")
+
+
+def anchors(docs: DataFrame) -> DataFrame:
+    """(anchor) of all runs of docs (k, t)."""
+
+    def work(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in textbuf.chunks(batches, "t"):
+            for raw, offsets, _, _ in pieces(*textbuf.buffer(part.column("t"))):
+                yield pa.RecordBatch.from_arrays([pa.array(runs(raw, offsets)["anchor"].view(np.int64))], ["anchor"])
+
+    return docs.select("t").mapInArrow(work, "anchor long")
 
 
 def smaller_than_next(t: np.ndarray) -> np.ndarray:
@@ -228,16 +241,18 @@ def _sorted_bucket(table: pa.Table) -> pa.RecordBatch:
 def repeated_ranges(docs: DataFrame) -> DataFrame:
     """(k, first, last): window starts first..last-1 of text k are repeated, for docs (k, t as binary)."""
     kind = docs.schema["k"].dataType.simpleString()
-    rows = run_rows(docs)
-    kinds = rows.groupBy("anchor", "run").agg(
-        F.count("*").alias("n"), F.first("k").alias("k"), F.first("start").alias("start"), F.first("length").alias("length"), F.first("off").alias("off")
-    )
+    start, length, off = F.shiftright("place", 16), F.shiftright("place", 8).bitwiseAND(F.lit(255)), F.col("place").bitwiseAND(F.lit(255))
+    # most anchors occur once: their rows end at the first join
+    shared = anchors(docs).groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1").select("anchor")
+    rows = cut(run_rows(docs).join(shared, "anchor", "left_semi"))
+    kinds = cut(rows.groupBy("anchor", "run").agg(F.count("*").alias("n"), F.first("k").alias("k"), F.first("place").alias("place")))
     again = kinds.where("n > 1").select("anchor", "run")
-    whole = rows.join(again, ["anchor", "run"]).select("k", F.col("start").alias("first"), (F.col("start") + F.col("length")).alias("last"))
+    whole = rows.join(again, ["anchor", "run"]).select("k", start.alias("first"), (start + length).alias("last"))
 
     several = kinds.groupBy("anchor").agg(F.count("*").alias("c")).where("c > 1")
     open_runs = kinds.join(several, "anchor").select(
-        "k", F.struct("start", "length", "off", "anchor", (F.col("n") == 1).alias("single"), (F.col("c") > MANY).alias("many")).alias("r")
+        "k",
+        F.struct(start.alias("start"), length.alias("length"), off.alias("off"), "anchor", (F.col("n") == 1).alias("single"), (F.col("c") > MANY).alias("many")).alias("r"),
     )
     listed = open_runs.groupBy("k").agg(F.collect_list("r").alias("runs"))
 
