@@ -34,11 +34,6 @@ def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
-def plan_bytes(df: DataFrame) -> int:
-    """Catalyst's size estimate of a frame, for sizing partitions; never for choosing what is computed."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-
-
 def ship(spark: SparkSession) -> SparkSession:
     """Sends this package to the Python workers once per context, wherever they run."""
     sc = spark.sparkContext
