@@ -28,9 +28,10 @@ from itertools import chain, pairwise
 
 import numpy as np
 import pyarrow as pa
-import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from tokenizers import Regex, Tokenizer
+from tokenizers.pre_tokenizers import Split
 
 from subgraph_spark.llm import textbuf
 
@@ -83,8 +84,10 @@ class WordBpe:
         self.inner = np.array([vocab.get(c, -2) for c in letters], np.int64)
         self.final = np.array([vocab.get(c + self.suffix, -2) for c in letters], np.int64)
         patterns = [p["pattern"]["Regex"] for p in spec["pre_tokenizer"]["pretokenizers"] if p["type"] == "Split"]
-        self.word = regex.compile(patterns[0])
-        self.cut = regex.compile("|".join(map(regex.escape, self.special))) if self.special else None
+        # other texts: the library's own normaliser and splitter, whose character tables have a version of their own
+        self.normal = Tokenizer.from_file(path).normalizer
+        self.split = Split(Regex(patterns[0]), behavior="removed", invert=True)
+        self.cut = re.compile("|".join(map(re.escape, self.special))) if self.special else None
         self.forget()
 
     def forget(self) -> None:
@@ -96,8 +99,10 @@ class WordBpe:
         """Pre-tokens of a text without special tokens."""
         if text.isascii() and COMMON.search(text) is None:
             return FAST_WORD.findall(text.lower())
-        text = unicodedata.normalize("NFC", text).replace("\u03a3", "\u03c3").lower()
-        return (FAST_WORD if COMMON.search(text) is None else self.word).findall(text)
+        low = unicodedata.normalize("NFC", text).lower()
+        if COMMON.search(low) is None:
+            return FAST_WORD.findall(low)
+        return [w for w, _ in self.split.pre_tokenize_str(self.normal.normalize_str(text))]
 
     def pieces(self, text: str) -> list[str]:
         """Pre-tokens, and special tokens as they stand: no pre-token holds white space and brackets as they do."""
