@@ -1,7 +1,7 @@
 """Language-model scoring from a log-frequency Bloom filter.
 
 Counts of words and word pairs are quantised to levels 1 + floor(log_BASE(count)); the filter holds one item
-for each n-gram and level up to its own, so a count is found by probing level after level until one is
+for each n-gram (words, and pairs seen twice or more) and level up to its own, so a count is found by probing level after level until one is
 missing. Errors are one-sided: a false positive can only raise a count, and rarely by more than one level.
 The filter is cut in segments by the top bits of the n-gram's hash; a segment is built by the one task that
 holds its counts and sized by its own items, so nothing is gathered but finished segments.
@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from subgraph_spark.llm import textbuf
-from subgraph_spark.session import cut, plan_bytes
+from subgraph_spark.session import cut
 
 U64 = np.uint64
 BASE = 1.5
@@ -38,7 +38,9 @@ HASHES = 4
 TOP_LEVEL = 64
 END, START = U64(0x5851F42D4C957F2D), U64(0x14057B7EF767814F)
 SMOOTH = 0.1
-FLUSH = 4_000_000
+FLUSH = 2_000_000
+#: Pairs counted less often are not stored in the filter, as their leave-one-out share is nil; words always are.
+LEAST_PAIR = 2
 
 
 def levels_of(counts: np.ndarray) -> np.ndarray:
@@ -159,6 +161,9 @@ def _build(table: pa.Table) -> pa.Table:
         rows = np.flatnonzero(kinds == n)
         picked = table.take(pa.array(rows))
         by[n] = _merged(picked.column("hashes").to_pylist() or [b""], picked.column("counts").to_pylist() or [b""])
+    pairs = len(by[2][0])
+    often = by[2][1] >= LEAST_PAIR
+    by[2] = by[2][0][often], by[2][1][often]
     levels = {n: levels_of(c) for n, (_, c) in by.items()}
     segment = Segment(int(sum(x.sum() for x in levels.values())))
     for n, (h, _) in by.items():
@@ -169,7 +174,7 @@ def _build(table: pa.Table) -> pa.Table:
             "segment": pa.array([table.column("segment")[0].as_py()], pa.int64()),
             "words": pa.array([len(h)], pa.int64()),
             "tokens": pa.array([int(c.sum())], pa.int64()),
-            "pairs": pa.array([len(by[2][0])], pa.int64()),
+            "pairs": pa.array([pairs], pa.int64()),
             "hashes": pa.array([h.tobytes()], pa.binary()),
             "counts": pa.array([c.tobytes()], pa.binary()),
             "bits": pa.array([segment.tobytes()], pa.binary()),
@@ -179,7 +184,8 @@ def _build(table: pa.Table) -> pa.Table:
 
 def count(train: DataFrame, segment_bytes: int = 8 << 20) -> tuple[DataFrame, int]:
     """(segments, bits of the segment number) of texts in column t; segments follow the size of the input."""
-    bits = max(5, (plan_bytes(train) // segment_bytes).bit_length())
+    size = train.agg(F.sum(F.octet_length("t"))).first()[0] or 0
+    bits = max(5, (size // segment_bytes).bit_length())
     packed = train.mapInArrow(_counter(bits), "segment long, ngram int, hashes binary, counts binary")
     built = packed.groupBy("segment").applyInArrow(_build, "segment long, words long, tokens long, pairs long, hashes binary, counts binary, bits binary")
     return cut(built), bits
@@ -191,7 +197,7 @@ def count(train: DataFrame, segment_bytes: int = 8 << 20) -> tuple[DataFrame, in
 class Filter:
     """Segments first..first+len-1 of the filter as one bit array."""
 
-    def __init__(self, bits: int, first: int, parts: list[bytes]):
+    def __init__(self, bits: int, first: int, parts: list[memoryview]):
         self.shift = U64(64 - bits)
         self.first, self.n = first, len(parts)
         sizes = np.array([len(p) for p in parts], np.int64)
@@ -227,9 +233,10 @@ def filters(segments: DataFrame, bits: int, max_filter_bytes: int) -> Iterator[F
         while to < 1 << bits and (to == at or held + sizes.get(to, 0) <= max_filter_bytes):
             held += sizes.get(to, 0)
             to += 1
-        rows = segments.where((F.col("segment") >= at) & (F.col("segment") < to)).select("segment", "bits").collect()
-        found = {r["segment"]: bytes(r["bits"]) for r in rows}
-        yield Filter(bits, at, [found.get(s, b"") for s in range(at, to)])
+        rows = segments.where((F.col("segment") >= at) & (F.col("segment") < to)).select("segment", "bits").toArrow()
+        place = {s: i for i, s in enumerate(rows.column("segment").to_pylist())}
+        stored = rows.column("bits")
+        yield Filter(bits, at, [memoryview(stored[place[s]].as_buffer()) if s in place else memoryview(b"") for s in range(at, to)])
         at = to
 
 
