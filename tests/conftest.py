@@ -44,10 +44,17 @@ def duck():
 
 
 def rows(df) -> list[tuple]:
-    """Sorted rows as text, columns by name; works for Spark and pandas frames."""
-    pdf = df if not hasattr(df, "toPandas") else df.toPandas()
-    cols = sorted(pdf.columns)
-    return sorted(str(tuple(x)) for x in pdf[cols].itertuples(index=False, name=None))
+    """Sorted rows as text with columns by name."""
+    cols = sorted(df.columns)
+    return sorted(str(tuple(r)) for r in df.select(*cols).collect())
+
+
+def sql_rows(con, sql: str) -> list[tuple]:
+    """The same of a DuckDB query."""
+    found = con.execute(sql)
+    names = [d[0] for d in found.description]
+    order = [names.index(c) for c in sorted(names)]
+    return sorted(str(tuple(r[i] for i in order)) for r in found.fetchall())
 
 
 @pytest.fixture(scope="session")
@@ -55,6 +62,6 @@ def same(duck):
     """Compares a Spark frame with DuckDB SQL."""
 
     def check(df, sql: str) -> None:
-        assert rows(df) == rows(duck.execute(sql).df())
+        assert rows(df) == sql_rows(duck, sql)
 
     return check
