@@ -27,6 +27,13 @@ def sizes(rels: RelationSet) -> tuple[int, ...]:
 
 def relation_filter(q: QueryGraph, g: DataGraph, sweeps: int | str = 2, stars: bool = True, mode: str = "keyset") -> RelationSet:
     """Filtered relations. sweeps: 0 for labels and trees only (with stars=False) up to ``"steady"``."""
+    key = (q, sweeps, stars, mode)
+    if key not in g.memo:
+        g.memo[key] = _filter(q, g, sweeps, stars, mode)
+    return g.memo[key]
+
+
+def _filter(q: QueryGraph, g: DataGraph, sweeps: int | str, stars: bool, mode: str) -> RelationSet:
     rels = by_label(q, g)
     if sweeps == 0 and not stars:
         return rels

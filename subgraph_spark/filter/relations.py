@@ -24,9 +24,10 @@ class RelationSet:
     candidates: dict[int, DataFrame] = field(default_factory=dict)
     steady: bool = False
     semijoins: int = 0
+    sizes: dict[int, int] = field(default_factory=dict, compare=False, repr=False)
 
     def restrict(self, u: int, keys: DataFrame, cost: int = 0) -> RelationSet:
-        return replace(self, candidates={**self.candidates, u: keys}, semijoins=self.semijoins + cost)
+        return replace(self, candidates={**self.candidates, u: keys}, semijoins=self.semijoins + cost, sizes={})
 
     def _ends(self, eids: list[int], rows: DataFrame) -> DataFrame:
         """Semi-joins of the rows of the given edges with the candidate sets of both ends."""
@@ -61,9 +62,11 @@ class RelationSet:
         return rows if first in (None, self.q.edges[e][0]) else rows.select(F.col("b").alias("a"), F.col("a").alias("b"))
 
     def cards(self) -> dict[int, int]:
-        """Relation sizes by edge: one small aggregate to the driver."""
-        found = {r["eid"]: r["n"] for r in self.long().groupBy("eid").agg(F.count("*").alias("n")).collect()}
-        return {e: found.get(e, 0) for e in range(len(self.q.edges))}
+        """Relation sizes by edge: one small aggregate to the driver, once."""
+        if not self.sizes:
+            found = {r["eid"]: r["n"] for r in self.long().groupBy("eid").agg(F.count("*").alias("n")).collect()}
+            self.sizes.update({e: found.get(e, 0) for e in range(len(self.q.edges))})
+        return dict(self.sizes)
 
     def keys(self, u: int, intersect: bool = False) -> DataFrame:
         """Candidates (v) of a vertex: projections of its relations, one of them or all of them."""

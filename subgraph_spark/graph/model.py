@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -16,6 +16,8 @@ class DataGraph:
 
     vertices: DataFrame
     edges: DataFrame
+    #: Filtered relations of this graph by query and filter: their key sets are stored, so a later call reads them.
+    memo: dict = field(default_factory=dict, compare=False, repr=False)
 
     @property
     def spark(self):
