@@ -17,7 +17,8 @@ def checkpoint_root(spark: SparkSession) -> str:
         return jvm_dir
     root = spark.conf.get("spark.checkpoint.dir", None)
     if root is None:
-        if not spark.sparkContext.master.startswith("local["):
+        master = spark.sparkContext.master
+        if not master.startswith("local") or master.startswith("local-cluster"):
             raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         root = os.path.join(tempfile.gettempdir(), "checkpoints", uuid.uuid4().hex)
     spark.sparkContext.setCheckpointDir(root)
