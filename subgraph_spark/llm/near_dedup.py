@@ -9,9 +9,15 @@ collide that often:
   ``MATCHES`` shared values has no partner at all;
 * of its s shared values, rarest first, only the first s - MATCHES + 1 are posted (the prefix filter on
   signatures), so frequent values are rarely posted;
-* each list first offers its smallest member to the others (one candidate per member, not all pairs); linked
-  members fall together, and only lists that still hold several components are joined with themselves,
-  across components, with size ratio and collision count checked inside the join.
+* each value has one pivot, the holder whose values are the most frequent; every representative is compared
+  with the pivot it meets most often, so a group of near copies costs one comparison per member;
+* members of a pivot's group are seen as differences from a reference set: the pivot's, with all differences
+  that most of the group shares taken over. If two members share no difference, their similarity follows
+  from the numbers of shingles they lack and add, and each of them is then also similar to the member with
+  the fewest (see ``weights``). So everyone is compared with that member, and only members that share a
+  difference and are still in different components are candidates;
+* members of different groups are candidates if they share a posted value, are in different components so
+  far, have a size ratio that allows a link, and collide often enough.
 
 Every candidate is confirmed on the full shingle sets with integers. Components come from min-label star
 contraction in DataFrame rounds; nothing of data size reaches the driver.
@@ -117,12 +123,25 @@ def post(reps: DataFrame) -> DataFrame:
     return reps.select("k", "sig").mapInArrow(run, f"key long, k {kind}")
 
 
-def prefixes(postings: DataFrame, matches: int = MATCHES) -> DataFrame:
-    """The postings of each representative that the prefix filter leaves, values held once skipped."""
+def shared_values(postings: DataFrame, matches: int = MATCHES) -> DataFrame:
+    """(k, held): shared values (c, key) of each representative, rarest first, where they are enough for a partner."""
     shared = postings.groupBy("key").agg(F.count("*").alias("c")).where("c > 1")
     held = postings.join(shared, "key").groupBy("k").agg(F.sort_array(F.collect_list(F.struct("c", "key"))).alias("held"))
-    left = held.where(F.size("held") >= matches)
-    return left.select("k", F.explode(F.slice("held", F.lit(1), F.size("held") - F.lit(matches - 1))).alias("p")).select("k", "p.key")
+    return held.where(F.size("held") >= matches)
+
+
+def prefixes(held: DataFrame, matches: int = MATCHES) -> DataFrame:
+    """(k, key): the values under which the prefix filter posts each representative."""
+    return held.select("k", F.explode(F.slice("held", F.lit(1), F.size("held") - F.lit(matches - 1))).alias("p")).select("k", "p.key")
+
+
+def pivots(held: DataFrame) -> DataFrame:
+    """(a, b): each representative b with the pivot a that it meets under most of its values."""
+    score = F.aggregate("held", F.lit(0).cast("long"), lambda s, x: s + x["c"])
+    full = held.select("k", score.alias("score"), F.explode("held").alias("p")).select("k", "score", "p.key")
+    top = full.groupBy("key").agg(F.max(F.struct("score", "k")).alias("top")).select("key", F.col("top.k").alias("a"))
+    met = full.join(top, "key").where("a <> k").groupBy("k", "a").agg(F.count("*").alias("c"))
+    return met.groupBy("k").agg(F.max(F.struct("c", "a")).alias("best")).select(F.col("best.a").alias("a"), F.col("k").alias("b"))
 
 
 def sets_of(docs: DataFrame, key: str, text: str) -> DataFrame:
@@ -155,6 +174,69 @@ def confirm(pairs: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFr
     return both.select("a", "b", "x", "y").mapInArrow(run, f"a {kind}, b {kind}")
 
 
+def compare(pairs: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """(a, b, size, linked, diffs): the same test for each pair, a's set size, and b's differences from a.
+
+    A difference is a shingle hash whose lowest bit tells whether b adds it (1) or lacks it (0).
+    """
+    kind = pairs.schema["a"].dataType.simpleString()
+    both = pairs.join(sets.select(F.col("k").alias("a"), F.col("set").alias("x")), "a")
+    both = both.join(sets.select(F.col("k").alias("b"), F.col("set").alias("y")), "b")
+    one = U64(1)
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in textbuf.chunks(batches, "x"):
+            size, linked, diffs = [], [], []
+            for x, y in zip(part.column("x"), part.column("y"), strict=True):
+                p, q = np.frombuffer(x.as_buffer(), U64), np.frombuffer(y.as_buffer(), U64)
+                gone, new = np.setdiff1d(p, q, assume_unique=True), np.setdiff1d(q, p, assume_unique=True)
+                size.append(len(p))
+                linked.append(100 * (len(p) - len(gone)) >= percent * (len(p) + len(new)))
+                diffs.append(np.concatenate([gone & ~one, new | one]).view(np.int64))
+            cols = [part.column("a"), part.column("b"), pa.array(size, pa.int64()), pa.array(linked, pa.bool_()), pa.array(diffs, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays(cols, ["a", "b", "size", "linked", "diffs"])
+
+    return both.select("a", "b", "x", "y").mapInArrow(run, f"a {kind}, b {kind}, size long, linked boolean, diffs array<long>")
+
+
+def weights(compared: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """(pivot, k, d, w): members of each group, the pivot included, with differences from the group's reference.
+
+    With p the reference's size, r shingles lacked and a added, members x and y without a common difference have
+    an intersection of p - r(x) - r(y) and a union of p + a(x) + a(y). They are linked if and only if
+    w(x) + w(y) <= (100 - percent) * p for w = 100 * r + percent * a. A common difference only helps. So if x and
+    y are linked without one, both are linked to the member of least w.
+    """
+    own = compared.groupBy(F.col("a").alias("pivot")).agg(F.count("*").alias("members"))
+    rows = compared.select(F.col("a").alias("pivot"), F.col("b").alias("k"), "diffs")
+    told = rows.select("pivot", F.explode("diffs").alias("d"))
+    usual = told.groupBy("pivot", "d").agg(F.count("*").alias("c")).join(own, "pivot").where("2 * c > members + 1")
+    # each is held by most members, so there are at most twice as many as a member has differences on average
+    usual = usual.groupBy("pivot").agg(F.collect_list("d").alias("usual"))
+    all_ = rows.union(own.select("pivot", F.col("pivot").alias("k"), F.array().cast("array<bigint>").alias("diffs")))
+    moved = all_.join(usual, "pivot", "left").withColumn("usual", F.coalesce("usual", F.array().cast("array<bigint>")))
+    # a difference taken over is none any more; a member without it has the opposite one
+    mine = F.array_except("diffs", "usual")
+    flipped = F.transform(F.array_except("usual", "diffs"), lambda d: d.bitwiseXOR(F.lit(1).cast("long")))
+    out = moved.select("pivot", "k", F.concat(mine, flipped).alias("d"))
+    added = F.size(F.filter("d", lambda d: d.bitwiseAND(F.lit(1).cast("long")) == 1))
+    return out.withColumn("w", 100 * (F.size("d") - added) + percent * added)
+
+
+def collide(pairs: DataFrame, reps: DataFrame, matches: int = MATCHES) -> DataFrame:
+    """The pairs (a, b) whose signatures agree in enough coordinates."""
+    kind = pairs.schema["a"].dataType.simpleString()
+    both = pairs.join(reps.select(F.col("k").alias("a"), F.col("sig").alias("x")), "a").join(reps.select(F.col("k").alias("b"), F.col("sig").alias("y")), "b")
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for part in (b.slice(i, 8192) for i in range(0, b.num_rows, 8192)):
+                x, y = (np.frombuffer(textbuf.buffer(part.column(c))[0].tobytes(), np.uint32).reshape(-1, M) for c in "xy")
+                yield part.select(["a", "b"]).filter(pa.array((x == y).sum(1) >= matches))
+
+    return both.select("a", "b", "x", "y").mapInArrow(run, f"a {kind}, b {kind}")
+
+
 def components(links: DataFrame) -> DataFrame:
     """(k, root) for every linked k: the smallest id reachable over the links (a, b)."""
     edges = cut(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
@@ -181,46 +263,49 @@ def labels(reps: DataFrame, links: DataFrame) -> DataFrame:
     return reps.join(components(links), "k", "left").select("k", F.coalesce("root", "k").alias("root"))
 
 
-def _collisions(x: Column, y: Column) -> Column:
-    """Equal coordinates of two signatures given as integer arrays."""
-    return F.aggregate(F.zip_with(x, y, lambda p, q: (p == q).cast("int")), F.lit(0), lambda s, v: s + v)
-
-
-def _unpack(sig: Column) -> Column:
-    return F.transform(F.sequence(F.lit(0), F.lit(M - 1)), lambda j: F.hex(F.substring(sig, j * 4 + 1, F.lit(4))))
-
-
 def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", matches: int = MATCHES, percent: int = PERCENT) -> DataFrame:
     """Key, n_shingles, component_id and kept of every row."""
     table = cut(sketch(docs, key, text))
     filled = table.where("n > 0 AND k IS NOT NULL")
     groups = filled.groupBy("digest").agg(F.min("k").alias("k"))
     reps = cut(filled.join(groups.select("k"), "k", "left_semi").dropDuplicates(["k"]))
-    lists = cut(prefixes(post(reps), matches))
-    suspects = lists.select("k").distinct()
+    held = cut(shared_values(post(reps), matches))
+    suspects = held.select("k")
     sets = cut(sets_of(docs.select(F.col(key).alias("k"), F.col(text).alias("t")).join(suspects, "k", "left_semi"), "k", "t").dropDuplicates(["k"]))
-    sized = reps.select("k", "n", "sig").join(suspects, "k", "left_semi")
 
-    # the smallest member of each list against the others; each member keeps the one it meets most often
-    first = lists.groupBy("key").agg(F.min("k").alias("a"))
-    met = lists.join(first, "key").where("a < k").groupBy("k", "a").agg(F.count("*").alias("c"))
-    best = met.groupBy("k").agg(F.max_by("a", F.struct("c", -F.col("a"))).alias("a")).select("a", F.col("k").alias("b"))
-    links = cut(confirm(best, sets, percent))
+    # everyone against its pivot, then against the member of its group with the least weight
+    compared = cut(compare(pivots(held), sets, percent))
+    links = compared.where("linked").select("a", "b")
+    root = labels(suspects, links)
+    group = cut(weights(compared, percent))
+    centre = group.groupBy("pivot").agg(F.min(F.struct("w", "k")).alias("m")).select("pivot", F.col("m.k").alias("a"))
+    again = group.select("pivot", F.col("k").alias("b")).join(centre.where("a <> pivot"), "pivot").where("a <> b").select("a", "b")
+    links = cut(links.union(confirm(again, sets, percent)))
+    root = cut(labels(suspects, links))
 
-    # what is left: lists that hold several components, across components
+    # those not in their centre's component may be a cluster of their own: they choose pivots among themselves
+    of_centre = group.join(centre, "pivot").select("k", "a").join(root.select(F.col("k").alias("a"), F.col("root").alias("r")), "a")
+    left = of_centre.join(root, "k").where("root <> r").select("k").distinct()
+    links = cut(links.union(confirm(pivots(held.join(left, "k", "left_semi")), sets, percent)))
     root = cut(labels(suspects, links))
-    marked = lists.join(root, "k")
-    open_lists = marked.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("key")
-    side = marked.join(open_lists, "key", "left_semi").join(sized, "k").withColumn("s", _unpack(F.col("sig"))).select("key", "k", "n", "root", "s")
-    x, y = side.alias("x"), side.alias("y")
-    near = (
-        (F.col("x.key") == F.col("y.key"))
-        & (F.col("x.root") < F.col("y.root"))
-        & (100 * F.least("x.n", "y.n") >= percent * F.greatest("x.n", "y.n"))
-        & (_collisions(F.col("x.s"), F.col("y.s")) >= matches)
-    )
-    rest = x.join(y, near).select(F.col("x.k").alias("a"), F.col("y.k").alias("b")).distinct()
-    links = links.union(confirm(rest, sets, percent))
+    side = reps.select("k", "n").join(root, "k")
+    ratio = 100 * F.least("x.n", "y.n") >= percent * F.greatest("x.n", "y.n")
+
+    # within a group: a shared difference
+    told = group.select("pivot", "k", F.explode("d").alias("d")).join(side, "k")
+    mixed = told.groupBy("pivot", "d").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("pivot", "d")
+    told = told.join(mixed, ["pivot", "d"], "left_semi")
+    same = (F.col("x.pivot") == F.col("y.pivot")) & (F.col("x.d") == F.col("y.d")) & (F.col("x.k") < F.col("y.k")) & (F.col("x.root") != F.col("y.root"))
+    inner = told.alias("x").join(told.alias("y"), same & ratio).select(F.col("x.k").alias("a"), F.col("y.k").alias("b"))
+
+    # across groups: a shared posted value
+    own = compared.select(F.col("b").alias("k"), F.col("a").alias("pivot"))
+    marked = prefixes(held, matches).join(side, "k").join(own, "k", "left").withColumn("pivot", F.coalesce("pivot", "k"))
+    mixed = marked.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min("pivot").alias("p"), F.max("pivot").alias("q")).where("lo <> hi AND p <> q").select("key")
+    marked = marked.join(mixed, "key", "left_semi")
+    other = (F.col("x.key") == F.col("y.key")) & (F.col("x.k") < F.col("y.k")) & (F.col("x.root") != F.col("y.root")) & (F.col("x.pivot") != F.col("y.pivot"))
+    outer = marked.alias("x").join(marked.alias("y"), other & ratio).select(F.col("x.k").alias("a"), F.col("y.k").alias("b"))
+    links = links.union(confirm(cut(collide(inner.union(outer).distinct(), reps, matches)), sets, percent))
 
     root = labels(suspects, links)
     of_class = groups.join(root, "k", "left").select("digest", F.coalesce("root", "k").alias("root"))
