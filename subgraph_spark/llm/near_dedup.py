@@ -200,29 +200,47 @@ def compare(pairs: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFr
 
 
 def weights(compared: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """(pivot, k, d, w): members of each group, the pivot included, with differences from the group's reference.
+    """(pivot, k, d, w, p): members of each group, the pivot included, with differences from the group's reference.
 
     With p the reference's size, r shingles lacked and a added, members x and y without a common difference have
     an intersection of p - r(x) - r(y) and a union of p + a(x) + a(y). They are linked if and only if
     w(x) + w(y) <= (100 - percent) * p for w = 100 * r + percent * a. A common difference only helps. So if x and
     y are linked without one, both are linked to the member of least w.
     """
-    own = compared.groupBy(F.col("a").alias("pivot")).agg(F.count("*").alias("members"))
+    own = compared.groupBy(F.col("a").alias("pivot")).agg(F.count("*").alias("members"), F.max("size").alias("size"))
     rows = compared.select(F.col("a").alias("pivot"), F.col("b").alias("k"), "diffs")
     told = rows.select("pivot", F.explode("diffs").alias("d"))
     usual = told.groupBy("pivot", "d").agg(F.count("*").alias("c")).join(own, "pivot").where("2 * c > members + 1")
     # each is held by most members, so there are at most twice as many as a member has differences on average
     usual = usual.groupBy("pivot").agg(F.collect_list("d").alias("usual"))
     all_ = rows.union(own.select("pivot", F.col("pivot").alias("k"), F.array().cast("array<bigint>").alias("diffs")))
-    moved = all_.join(usual, "pivot", "left").withColumn("usual", F.coalesce("usual", F.array().cast("array<bigint>")))
+    moved = all_.join(own.select("pivot", "size"), "pivot").join(usual, "pivot", "left").withColumn("usual", F.coalesce("usual", F.array().cast("array<bigint>")))
+    plus = F.size(F.filter("usual", lambda d: d.bitwiseAND(F.lit(1).cast("long")) == 1))
+    p = F.col("size") + 2 * plus - F.size("usual")
     # a difference taken over is none any more; a member without it has the opposite one
     mine = F.array_except("diffs", "usual")
     flipped = F.transform(F.array_except("usual", "diffs"), lambda d: d.bitwiseXOR(F.lit(1).cast("long")))
-    out = moved.select("pivot", "k", F.concat(mine, flipped).alias("d"))
+    out = moved.select("pivot", "k", p.alias("p"), F.concat(mine, flipped).alias("d"))
     added = F.size(F.filter("d", lambda d: d.bitwiseAND(F.lit(1).cast("long")) == 1))
     return out.withColumn("w", 100 * (F.size("d") - added) + percent * added)
 
 
+def shared_differences(group: DataFrame, least: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """(pivot, d, k, w, p, nd): the differences under which members look for partners, by the prefix filter again.
+
+    With s common differences members x and y are linked if and only if
+    (100 + percent) * s >= w(x) + w(y) - (100 - percent) * p. As no w is below the group's least, x needs a number
+    of common differences that is known in advance, and only the rarest of its shared ones are posted.
+    """
+    flat = group.select("pivot", "k", F.explode("d").alias("d"))
+    count = flat.groupBy("pivot", "d").agg(F.count("*").alias("c")).where("c > 1")
+    held = flat.join(count, ["pivot", "d"]).groupBy("pivot", "k").agg(F.sort_array(F.collect_list(F.struct("c", "d"))).alias("held"))
+    rows = held.join(group.select("pivot", "k", "w", "p", F.size("d").alias("nd")), ["pivot", "k"]).join(least, "pivot")
+    need = F.greatest(F.lit(1), F.ceil((F.col("w") + F.col("least") - (100 - percent) * F.col("p")) / F.lit(float(100 + percent)))).cast("int")
+    rows = rows.withColumn("need", need).where(F.size("held") >= F.col("need"))
+    return rows.select("pivot", "k", "w", "p", "nd", F.explode(F.slice("held", F.lit(1), F.size("held") - F.col("need") + 1)).alias("h")).select("pivot", "h.d", "k", "w", "p", "nd")
+
+
 def collide(pairs: DataFrame, reps: DataFrame, matches: int = MATCHES) -> DataFrame:
     """The pairs (a, b) whose signatures agree in enough coordinates."""
     kind = pairs.schema["a"].dataType.simpleString()
@@ -292,11 +310,13 @@ def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", matches: i
     ratio = 100 * F.least("x.n", "y.n") >= percent * F.greatest("x.n", "y.n")
 
     # within a group: a shared difference
-    told = group.select("pivot", "k", F.explode("d").alias("d")).join(side, "k")
+    least = group.groupBy("pivot").agg(F.min("w").alias("least"))
+    told = shared_differences(group, least, percent).join(side, "k")
     mixed = told.groupBy("pivot", "d").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("pivot", "d")
     told = told.join(mixed, ["pivot", "d"], "left_semi")
     same = (F.col("x.pivot") == F.col("y.pivot")) & (F.col("x.d") == F.col("y.d")) & (F.col("x.k") < F.col("y.k")) & (F.col("x.root") != F.col("y.root"))
-    inner = told.alias("x").join(told.alias("y"), same & ratio).select(F.col("x.k").alias("a"), F.col("y.k").alias("b"))
+    enough = F.col("x.w") + F.col("y.w") - (100 - percent) * F.col("x.p") <= (100 + percent) * F.least("x.nd", "y.nd")
+    inner = told.alias("x").join(told.alias("y"), same & ratio & enough).select(F.col("x.k").alias("a"), F.col("y.k").alias("b"))
 
     # across groups: a shared posted value
     own = compared.select(F.col("b").alias("k"), F.col("a").alias("pivot"))
