@@ -242,8 +242,9 @@ def repeated_ranges(docs: DataFrame) -> DataFrame:
     """(k, first, last): window starts first..last-1 of text k are repeated, for docs (k, t as binary)."""
     kind = docs.schema["k"].dataType.simpleString()
     start, length, off = F.shiftright("place", 16), F.shiftright("place", 8).bitwiseAND(F.lit(255)), F.col("place").bitwiseAND(F.lit(255))
-    # most anchors occur once: their rows end at the first join
-    shared = anchors(docs).groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1").select("anchor")
+    # most anchors occur once: their rows end at the first join. Both of its sides are exchanged for it alone, so
+    # that the rows of an anchor with many copies can be split over tasks
+    shared = cut(anchors(docs).groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1").select("anchor"))
     rows = cut(run_rows(docs).join(shared, "anchor", "left_semi"))
     kinds = cut(rows.groupBy("anchor", "run").agg(F.count("*").alias("n"), F.first("k").alias("k"), F.first("place").alias("place")))
     again = kinds.where("n > 1").select("anchor", "run")
