@@ -91,7 +91,7 @@ def rules() -> tuple[Rule, ...]:
     for rank, confidence, template in PHRASINGS:
         for label, names, versions, keywords in FAMILIES:
             for name in names:
-                for v in [*versions, ""]:
+                for v in [*sorted(versions, key=len, reverse=True), ""]:
                     version = rf"(?: v| version)? ?{v}(?: 0)?(?: or later)?" if v else ""
                     text = r"(?<![^ ])" + template.format(name=name, version=version) + r"(?![^ ])"
                     out.append(Rule(2 * rank + (not v), label, confidence if v or not versions else confidence - 0.05, tuple(keywords), re.compile(text)))
