@@ -70,7 +70,7 @@ SENTENCES = [
     ("mit", "permission is hereby granted", r"permission is hereby granted free of charge to any person obtaining a copy"),
     ("isc", "permission to use copy modify", r"permission to use copy modify and or distribute this software for any purpose"),
     ("bsd", "redistribution and use", r"redistribution and use in source and binary forms with or without modification"),
-    ("zlib", "as is", r"this software is provided as is without any express or implied warranty"),
+    ("zlib", "without any express", r"this software is provided as is without any express or implied warranty"),
     ("unlicense", "public domain", r"free and unencumbered software released into the public domain"),
 ]
 
@@ -152,9 +152,32 @@ NOTHING = {"n_base": 0, "first_word": None, "last_word": None, "base_labels": ""
 FIELDS = "n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double"
 
 
-def _single_words() -> re.Pattern:
-    """One word of every keyword: a text without any of them needs no words cut."""
-    return re.compile("|".join(sorted({max(w.split(), key=len) for w in [*_gates()[1], "license"]})).encode(), re.I)
+@lru_cache(maxsize=1)
+def _gate_words() -> tuple[bytes, ...]:
+    """All keywords and what base phrases share, without those that hold another one."""
+    words = {w.encode() for w in [*_gates()[1], "license"]}
+    return tuple(sorted(w for w in words if not any(x != w and x in w for x in words)))
+
+
+def _joined(raw: np.ndarray, offsets: np.ndarray) -> tuple[bytes, np.ndarray]:
+    """All texts lower-cased with one blank for each run of other bytes, and where each text begins."""
+    inside = IN_WORD[raw]
+    keep = inside.copy()
+    keep[1:] |= inside[:-1]
+    out = np.where(inside, textbuf.LOWER[raw], np.uint8(32))[keep]
+    return out.tobytes(), np.concatenate([[0], np.cumsum(keep)])[offsets]
+
+
+def _candidates(joined: bytes, offsets: np.ndarray) -> list[int]:
+    """Documents that hold a keyword, by plain searches over the chunk; after a hit the search goes on behind its document."""
+    hits: set[int] = set()
+    for w in _gate_words():
+        at = joined.find(w)
+        while at >= 0:
+            d = int(np.searchsorted(offsets, at, "right")) - 1
+            hits.add(d)
+            at = joined.find(w, max(at + 1, int(offsets[d + 1]) - len(w) + 1))
+    return sorted(hits)
 
 
 def scan_table(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -162,15 +185,13 @@ def scan_table(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Data
     kind = docs.schema[key].dataType.simpleString()
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        gate = _single_words()
         for part in textbuf.chunks(batches, "t"):
             raw, offsets = textbuf.buffer(part.column("t"))
             _, _, at = textbuf.spans_of(IN_WORD[raw], offsets)
-            data = raw.tobytes()
-            hits = {int(np.searchsorted(offsets, m.start(), "right")) - 1 for m in gate.finditer(data)}
+            data, begin = _joined(raw, offsets)
             rows = [NOTHING] * part.num_rows
-            for d in hits:
-                rows[d] = _labels(WORD.findall(data[offsets[d] : offsets[d + 1]].decode().translate(LOWER)))
+            for d in _candidates(data, begin):
+                rows[d] = _labels([w for w in data[begin[d] : begin[d + 1]].decode().split(" ") if w])
             cols = [part.column("k"), pa.array(np.diff(at), pa.int64())]
             types = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.float64()]
             cols += [pa.array([r[n] for r in rows], t) for n, t in zip(NOTHING, types, strict=True)]
