@@ -1,7 +1,7 @@
 """Language-model scoring from a log-frequency Bloom filter.
 
 Counts of words and word pairs are quantised to levels 1 + floor(log_BASE(count)); the filter holds one item
-for each n-gram (words, and pairs seen twice or more) and level up to its own, so a count is found by probing level after level until one is
+for each n-gram and level up to its own, so a count is found by probing level after level until one is
 missing. Errors are one-sided: a false positive can only raise a count, and rarely by more than one level.
 The filter is cut in segments by the top bits of the n-gram's hash; a segment is built by the one task that
 holds its counts and sized by its own items, so nothing is gathered but finished segments.
@@ -39,8 +39,8 @@ TOP_LEVEL = 64
 END, START = U64(0x5851F42D4C957F2D), U64(0x14057B7EF767814F)
 SMOOTH = 0.1
 FLUSH = 2_000_000
-#: Pairs counted less often are not stored in the filter, as their leave-one-out share is nil; words always are.
-LEAST_PAIR = 2
+#: Text bytes looked up at once; with the filter part they are what a scoring worker holds.
+LOOK = 1 << 20
 
 
 def levels_of(counts: np.ndarray) -> np.ndarray:
@@ -161,9 +161,6 @@ def _build(table: pa.Table) -> pa.Table:
         rows = np.flatnonzero(kinds == n)
         picked = table.take(pa.array(rows))
         by[n] = _merged(picked.column("hashes").to_pylist() or [b""], picked.column("counts").to_pylist() or [b""])
-    pairs = len(by[2][0])
-    often = by[2][1] >= LEAST_PAIR
-    by[2] = by[2][0][often], by[2][1][often]
     levels = {n: levels_of(c) for n, (_, c) in by.items()}
     segment = Segment(int(sum(x.sum() for x in levels.values())))
     for n, (h, _) in by.items():
@@ -174,7 +171,7 @@ def _build(table: pa.Table) -> pa.Table:
             "segment": pa.array([table.column("segment")[0].as_py()], pa.int64()),
             "words": pa.array([len(h)], pa.int64()),
             "tokens": pa.array([int(c.sum())], pa.int64()),
-            "pairs": pa.array([pairs], pa.int64()),
+            "pairs": pa.array([len(by[2][0])], pa.int64()),
             "hashes": pa.array([h.tobytes()], pa.binary()),
             "counts": pa.array([c.tobytes()], pa.binary()),
             "bits": pa.array([segment.tobytes()], pa.binary()),
@@ -182,7 +179,7 @@ def _build(table: pa.Table) -> pa.Table:
     )
 
 
-def count(train: DataFrame, segment_bytes: int = 8 << 20) -> tuple[DataFrame, int]:
+def count(train: DataFrame, segment_bytes: int = 4 << 20) -> tuple[DataFrame, int]:
     """(segments, bits of the segment number) of texts in column t; segments follow the size of the input."""
     size = train.agg(F.sum(F.octet_length("t"))).first()[0] or 0
     bits = max(5, (size // segment_bytes).bit_length())
@@ -339,7 +336,7 @@ def _hot(segments: DataFrame, most: int) -> tuple[np.ndarray, np.ndarray]:
 # ---- scoring
 
 
-def score(docs: DataFrame, key: str = "doc_id", text: str = "text", held_mod: int = 10, max_filter_bytes: int = 256 << 20, hot_words: int = 1 << 20, fit_texts: int = 400) -> DataFrame:
+def score(docs: DataFrame, key: str = "doc_id", text: str = "text", held_mod: int = 10, max_filter_bytes: int = 128 << 20, hot_words: int = 1 << 20, fit_texts: int = 400) -> DataFrame:
     """Key, held_out, n_tokens, n_known, train_tokens, base_score and score of every text."""
     spark = docs.sparkSession
     kind = docs.schema[key].dataType.simpleString()
@@ -361,7 +358,7 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", held_mod: in
     # with more parts than one, levels found so far travel with the texts from pass to pass
     def look(shared):
         def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for part in textbuf.chunks(batches, "t"):
+            for part in textbuf.chunks(batches, "t", LOOK):
                 toks, begin = tokens(*textbuf.buffer(part.column("t")))
                 lv = _zero(len(toks))
                 if part.column("levels").null_count < part.num_rows:
@@ -383,7 +380,7 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", held_mod: in
 
     def finish(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hot_h, hot_c = hot.value
-        for part in textbuf.chunks(batches, "t"):
+        for part in textbuf.chunks(batches, "t", LOOK):
             toks, begin = tokens(*textbuf.buffer(part.column("t")))
             lv = _zero(len(toks))
             if part.column("levels").null_count < part.num_rows:

@@ -92,6 +92,27 @@ def test_lm_passes_over_filter_parts_agree(spark, texts, odd):
         assert math.isclose(r["score"], parts[d]["score"], rel_tol=1e-9) and math.isclose(r["base_score"], parts[d]["base_score"], rel_tol=1e-9)
 
 
+def test_lm_finds_pairs_of_a_text_seen_once(spark):
+    rng = random.Random(3)
+    vocabulary = [f"w{i}" for i in range(300)]
+    lines = [" ".join(rng.choice(vocabulary) for _ in range(40)) for _ in range(200)]
+    train = [i for i in range(1000) if crc(i) % 10][:200]
+    held = [i for i in range(1000) if crc(i) % 10 == 0][:40]
+    shuffled = [" ".join(rng.sample(lines[i].split(), 40)) for i in range(20)]
+    rows = [*zip(train, lines, strict=True), *zip(held, lines[:20] + shuffled, strict=True)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = by_id(lm_scoring.score(docs))
+    for copy, mixed in zip(held[:20], held[20:], strict=True):
+        assert math.isclose(got[copy]["base_score"], got[mixed]["base_score"], rel_tol=1e-9)
+        assert got[copy]["score"] > got[mixed]["score"]
+    segments, bits = lm_scoring.count(docs.where(F.col("doc_id").isin(train)).select(F.col("text").alias("t")))
+    f = next(lm_scoring.filters(segments, bits, 1 << 30))
+    toks, begin = lm_scoring.tokens(*textbuf.buffer(pa.array(lines[:20])))
+    lv = {k: np.zeros(len(toks), np.int64) for k in ("word", "prev", "pair")}
+    lm_scoring._look_up(f, toks, begin, lv)
+    assert (lv["pair"] > 0).all()
+
+
 def test_lm_without_texts(nothing):
     assert lm_scoring.score(nothing).count() == 0
 
