@@ -7,8 +7,9 @@ The filter is cut in segments by the top bits of the n-gram's hash; a segment is
 holds its counts and sized by its own items, so nothing is gathered but finished segments.
 
 Probability of a word after another: weight * pair share + (1 - weight) * word share, where the weight
-depends on the level of the first word's count and is fitted by leave-one-out expectation maximisation on a
-bounded sample of training texts. Each text begins after a start mark and ends with an end token.
+depends on the level of the first word's count and is fitted by leave-one-out expectation maximisation on all
+training texts: the estimate needs only how often each triple of levels (first word, pair, word) occurs, which
+is counted in one distributed pass and of at most (TOP_LEVEL + 1) ** 3 cells. Each text begins after a start mark and ends with an end token.
 
 What is broadcast is bounded: filters of at most ``max_filter_bytes`` (more than that is done in several
 passes, one broadcast each) and exact counts of at most ``hot_words`` most frequent words. Counts of all other
@@ -136,10 +137,15 @@ class Segment:
         return np.packbits(self.bits, bitorder="little").tobytes()
 
 
+def starts(ngram: int, h: np.ndarray, level: int) -> tuple[np.ndarray, np.ndarray]:
+    """Where an item's probes start and how far they step."""
+    x = textbuf.mix64(h + U64((ngram * 0x2545F4914F6CDD1D + level * 0x9E3779B97F4A7C15) & (2**64 - 1)))
+    return x, (x >> U64(32)) | U64(1)
+
+
 def probes(ngram: int, h: np.ndarray, level: int, size) -> Iterator[np.ndarray]:
     """Places of an item's bits in its segment."""
-    x = textbuf.mix64(h + U64((ngram * 0x2545F4914F6CDD1D + level * 0x9E3779B97F4A7C15) & (2**64 - 1)))
-    step = (x >> U64(32)) | U64(1)
+    x, step = starts(ngram, h, level)
     for k in range(HASHES):
         yield (x + U64(k) * step) % size
 
@@ -212,12 +218,12 @@ class Filter:
         for level in range(1, TOP_LEVEL):
             if not len(alive):
                 return
-            s = segment[alive]
-            hit = np.ones(len(alive), bool)
-            for place in probes(ngram, h[alive], level, self.size[s]):
-                place = place + self.base[s]
-                hit &= (self.data[(place >> U64(3)).astype(np.int64)] >> (place & U64(7)).astype(np.uint8)) & 1 != 0
-            alive = alive[hit]
+            x, step = starts(ngram, h[alive], level)
+            for k in range(HASHES):
+                s = segment[alive]
+                place = (x + U64(k) * step) % self.size[s] + self.base[s]
+                hit = np.flatnonzero(self.data[(place >> U64(3)).astype(np.int64)] >> (place & U64(7)).astype(np.uint8) & 1)
+                alive, x, step = alive[hit], x[hit], step[hit]
             out[alive] = level
 
 
@@ -249,8 +255,9 @@ def share(count_: np.ndarray, total: int, distinct: int) -> np.ndarray:
     return (count_ + SMOOTH) / (total + SMOOTH * (distinct + 1))
 
 
-def fit_weights(lv: dict[str, np.ndarray], total: int, distinct: int, rounds: int = 20) -> np.ndarray:
-    """Weight of the pair share by level of the first word: leave-one-out expectation maximisation."""
+def fit_weights(lv: dict[str, np.ndarray], times: np.ndarray, total: int, distinct: int, rounds: int = 20) -> np.ndarray:
+    """Weight of the pair share by level of the first word: leave-one-out expectation maximisation over triples of
+    levels that occur so many times."""
     c1, c2, c = (count_of_level(lv[k]) for k in ("prev", "pair", "word"))
     pair = np.clip(c2 - 1, 0, None) / np.maximum(c1 - 1, 1)
     pair = np.minimum(pair, 1)
@@ -259,8 +266,8 @@ def fit_weights(lv: dict[str, np.ndarray], total: int, distinct: int, rounds: in
     for _ in range(rounds):
         mine = w[lv["prev"]] * pair
         got = mine / (mine + (1 - w[lv["prev"]]) * word)
-        top = np.bincount(lv["prev"], got, TOP_LEVEL + 1)
-        n = np.bincount(lv["prev"], minlength=TOP_LEVEL + 1)
+        top = np.bincount(lv["prev"], got * times, TOP_LEVEL + 1)
+        n = np.bincount(lv["prev"], times, TOP_LEVEL + 1)
         w = (top + 0.02) / (n + 1.0)
     return np.minimum(w, 0.95)
 
@@ -294,6 +301,33 @@ def _zero(n: int) -> dict[str, np.ndarray]:
     return {k: np.zeros(n, np.int64) for k in ("word", "prev", "pair")}
 
 
+def _found(part: pa.RecordBatch, n: int) -> dict[str, np.ndarray]:
+    """Levels of the n tokens of the texts as far as earlier passes found them."""
+    if part.column("levels").null_count == part.num_rows:
+        return _zero(n)
+    flat = np.frombuffer(textbuf.buffer(part.column("levels"))[0].tobytes(), np.int8).reshape(-1, 3)
+    return {k: flat[:, i].astype(np.int64) for i, k in enumerate(_zero(0))}
+
+
+def level_triples(state: DataFrame, last) -> tuple[dict[str, np.ndarray], np.ndarray]:
+    """The triples of levels among the tokens of all texts and how often each occurs; last is the broadcast last part."""
+    width = TOP_LEVEL + 1
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = np.zeros(width**3, np.int64)
+        for part in textbuf.chunks(batches, "t", LOOK):
+            toks, begin = tokens(*textbuf.buffer(part.column("t")))
+            lv = _found(part, len(toks))
+            _look_up(last.value, toks, begin, lv)
+            held += np.bincount((lv["word"] * width + lv["prev"]) * width + lv["pair"], minlength=width**3)
+        cell = np.flatnonzero(held)
+        yield pa.RecordBatch.from_arrays([pa.array(cell), pa.array(held[cell])], ["cell", "n"])
+
+    rows = state.select("t", "levels").mapInArrow(run, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).orderBy("cell").collect()
+    cell, n = (np.array([r[c] for r in rows], np.int64) for c in ("cell", "n"))
+    return {"word": cell // width**2, "prev": cell // width % width, "pair": cell % width}, n
+
+
 # ---- exact counts
 
 
@@ -336,7 +370,7 @@ def _hot(segments: DataFrame, most: int) -> tuple[np.ndarray, np.ndarray]:
 # ---- scoring
 
 
-def score(docs: DataFrame, key: str = "doc_id", text: str = "text", held_mod: int = 10, max_filter_bytes: int = 128 << 20, hot_words: int = 1 << 20, fit_texts: int = 400) -> DataFrame:
+def score(docs: DataFrame, key: str = "doc_id", text: str = "text", held_mod: int = 10, max_filter_bytes: int = 128 << 20, hot_words: int = 1 << 20) -> DataFrame:
     """Key, held_out, n_tokens, n_known, train_tokens, base_score and score of every text."""
     spark = docs.sparkSession
     kind = docs.schema[key].dataType.simpleString()
@@ -345,25 +379,14 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", held_mod: in
     segments, bits = count(rows.where(~F.col("held")).select("t"))
     total, distinct = segments.agg(F.coalesce(F.sum("tokens"), F.lit(0)), F.coalesce(F.sum("words"), F.lit(0))).first()
 
-    sample = [r["t"] for r in rows.where(~F.col("held")).select("t").limit(fit_texts).collect()]
-    toks, begin = tokens(*textbuf.buffer(pa.array(sample, pa.large_string())))
-    seen = _zero(len(toks))
-    parts = []
-    for f in filters(segments, bits, max_filter_bytes):
-        if len(toks):
-            _look_up(f, toks, begin, seen)
-        parts.append(spark.sparkContext.broadcast(f))
-    w = fit_weights(seen, total, distinct) if len(toks) else np.full(TOP_LEVEL + 1, 0.1)
+    parts = [spark.sparkContext.broadcast(f) for f in filters(segments, bits, max_filter_bytes)]
 
     # with more parts than one, levels found so far travel with the texts from pass to pass
     def look(shared):
         def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for part in textbuf.chunks(batches, "t", LOOK):
                 toks, begin = tokens(*textbuf.buffer(part.column("t")))
-                lv = _zero(len(toks))
-                if part.column("levels").null_count < part.num_rows:
-                    flat = np.frombuffer(textbuf.buffer(part.column("levels"))[0].tobytes(), np.int8).reshape(-1, 3)
-                    lv = {n: flat[:, i].astype(np.int64) for i, n in enumerate(lv)}
+                lv = _found(part, len(toks))
                 _look_up(shared.value, toks, begin, lv)
                 flat = np.stack(list(lv.values()), 1).astype(np.int8)
                 levels = pa.array([flat[a:b].tobytes() for a, b in zip(begin[:-1], begin[1:], strict=True)], pa.binary())
@@ -377,15 +400,14 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", held_mod: in
 
     hot = spark.sparkContext.broadcast(_hot(segments, hot_words))
     last = parts[-1]
+    triples, times = level_triples(state.where(~F.col("held")), last)
+    w = fit_weights(triples, times, total, distinct) if len(times) else np.full(TOP_LEVEL + 1, 0.1)
 
     def finish(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hot_h, hot_c = hot.value
         for part in textbuf.chunks(batches, "t", LOOK):
             toks, begin = tokens(*textbuf.buffer(part.column("t")))
-            lv = _zero(len(toks))
-            if part.column("levels").null_count < part.num_rows:
-                flat = np.frombuffer(textbuf.buffer(part.column("levels"))[0].tobytes(), np.int8).reshape(-1, 3)
-                lv = {n: flat[:, i].astype(np.int64) for i, n in enumerate(lv)}
+            lv = _found(part, len(toks))
             _look_up(last.value, toks, begin, lv)
             model = np.add.reduceat(log_share(lv, w, total, distinct), begin[:-1])
             at = np.minimum(np.searchsorted(hot_h, toks), max(0, len(hot_h) - 1))

@@ -113,6 +113,19 @@ def test_lm_finds_pairs_of_a_text_seen_once(spark):
     assert (lv["pair"] > 0).all()
 
 
+def test_lm_weights_follow_all_training_texts(spark):
+    rng = random.Random(5)
+    # the first 500 texts are of words at random, the many others repeat few orders of words
+    loose = [" ".join(f"w{rng.randrange(60)}" for _ in range(30)) for _ in range(500)]
+    fixed = [" ".join(f"w{(start + j) % 60}" for j in range(30)) for start in (rng.randrange(60) for _ in range(1500))]
+    rows = list(enumerate(loose + fixed))
+    kind = "doc_id long, text string"
+    forth = by_id(lm_scoring.score(spark.createDataFrame(rows, kind).repartition(1).sortWithinPartitions("doc_id")))
+    back = by_id(lm_scoring.score(spark.createDataFrame(rows, kind).repartition(3).sortWithinPartitions(F.desc("doc_id"))))
+    for d, r in forth.items():
+        assert math.isclose(r["score"], back[d]["score"], rel_tol=1e-9)
+
+
 def test_lm_without_texts(nothing):
     assert lm_scoring.score(nothing).count() == 0
 
