@@ -3,8 +3,12 @@
 A text is the average of the embeddings of its hashed byte n-grams within lower-cased words; a linear layer
 and a softmax give the languages. Embeddings and weights are trained by stochastic gradient descent in
 numpy on a bounded sample of labelled rows: the first ``per_label`` rows of each label in the order of a hash
-of the text and the id. A share of the sample is held back to calibrate: a temperature that minimises
-log-loss, and the score under which a text is rejected, the ``reject`` quantile of the held-back texts' scores.
+of the text and the id. A share of the sample is held back to calibrate: a temperature that minimises log-loss,
+and what a text must reach to be accepted. As a softmax is sure of a label for letters at random too, that is two
+numbers: the score, and how familiar the text is, the mean log share of its n-grams among those of the training
+texts (each label with equal weight). Both limits are the ``reject`` quantile over pieces of the held-back texts as
+long as the text, in steps of ``LENGTHS``, so that short clean texts are held against short pieces. Text of letters
+in no order, markup and other scripts is unfamiliar; a language near to a trained one may pass.
 
 For prediction the embedding table times the weights is one small table of logits per n-gram, so a text
 costs one lookup per n-gram. All texts are read whole.
@@ -29,6 +33,10 @@ from subgraph_spark.llm import textbuf
 UNKNOWN = "und"
 ORDERS = (1, 2, 3, 4)
 LETTER = regex.compile(r"\p{L}")
+#: Non-blank bytes of the pieces that calibrate.
+LENGTHS = (1, 4, 16, 64, 256)
+PIECES = 8
+RARE = 1e-7
 
 
 @dataclass(frozen=True)
@@ -36,7 +44,9 @@ class Model:
     labels: list[str]
     logits: np.ndarray  # (buckets + 1, labels): embedding times weights over temperature; the last row is zero
     bias: np.ndarray
-    threshold: float
+    familiar: np.ndarray  # (buckets + 1,): log share among the n-grams of the training texts; the last is zero
+    thresholds: np.ndarray  # least score for each of LENGTHS
+    floors: np.ndarray  # least familiarity for each of LENGTHS
 
 
 def grams(texts: list[str], buckets: int) -> tuple[np.ndarray, np.ndarray]:
@@ -73,15 +83,16 @@ def train(texts: list[str], labels: list[str], buckets: int = 1 << 16, dim: int
     """Plain SGD, one text a step; the last ``hold`` share of the shuffled texts calibrates."""
     names = sorted(set(labels))
     if not names:
-        return Model([], np.zeros((buckets + 1, 0)), np.zeros(0), 1.0)
+        return Model([], np.zeros((buckets + 1, 0)), np.zeros(0), np.zeros(buckets + 1), np.ones(len(LENGTHS)), np.zeros(len(LENGTHS)))
     rng = np.random.default_rng(seed)
     order = rng.permutation(len(texts))
     y = np.array([names.index(x) for x in labels])
-    bags = []
+    bags, sizes = [], []
     for t in texts:
         g, count = np.unique(grams([t], buckets)[0], return_counts=True)
         keep = g < buckets
-        bags.append((g[keep], count[keep] / max(1, count[keep].sum())))
+        sizes.append(max(1, count[keep].sum()))
+        bags.append((g[keep], count[keep] / sizes[-1]))
     cut = len(order) - int(hold * len(order)) if len(order) >= 10 else len(order)
     emb = rng.normal(0, 1 / dim, (buckets, dim))
     w = np.zeros((dim, len(names)))
@@ -111,11 +122,46 @@ def train(texts: list[str], labels: list[str], buckets: int = 1 << 16, dim: int
         return float(-np.mean(s[np.arange(len(held)), y[held]] - np.log(np.exp(s).sum(1))))
 
     heat = min((0.05 * 1.25**k for k in range(24)), key=loss)
-    s = np.exp(z / heat - (z / heat).max(1, keepdims=True))
-    best = (s / s.sum(1, keepdims=True)).max(1)
-    # half of the quantile: a clean text shorter than those held back must not fall under it
-    threshold = min(0.5 * float(np.quantile(best, reject)), 1.2 / len(names)) if len(names) > 1 else 0.0
-    return Model(names, (table / heat).astype(np.float32), bias / heat, threshold)
+    seen = np.zeros(buckets)
+    for label in range(len(names)):
+        of_label = np.zeros(buckets)
+        for i in order[:cut]:
+            if y[i] == label:
+                of_label[bags[i][0]] += bags[i][1] * sizes[i]
+        seen += of_label / max(1.0, of_label.sum()) / len(names)
+    familiar = np.append(np.log(seen + RARE), 0.0)
+    logits, bias = (table / heat).astype(np.float32), bias / heat
+    thresholds, floors = limits([texts[i] for i in held], logits, bias, familiar, reject)
+    return Model(names, logits, bias, familiar, thresholds, floors)
+
+
+def limits(texts: list[str], logits: np.ndarray, bias: np.ndarray, familiar: np.ndarray, reject: float) -> tuple[np.ndarray, np.ndarray]:
+    """Least score and least familiarity for each of LENGTHS, from evenly spaced pieces of the texts."""
+    buckets = len(familiar) - 1
+    found: dict[int, list[tuple[float, float]]] = {length: [] for length in LENGTHS}
+    for text in texts:
+        g = grams([text], buckets)[0]
+        g = g[g[:, 0] < buckets]
+        n = np.concatenate([[0], np.cumsum((g < buckets).sum(1))])
+        z = np.concatenate([np.zeros((1, len(bias))), np.cumsum(logits[g].sum(1, dtype=np.float64), 0)])
+        f = np.concatenate([[0.0], np.cumsum(familiar[g].sum(1))])
+        for length in LENGTHS:
+            if len(g) < length:
+                break
+            at = np.unique(np.linspace(0, len(g) - length, PIECES).astype(int))
+            many = n[at + length] - n[at]
+            part = (z[at + length] - z[at]) / many[:, None] + bias
+            p = np.exp(part - part.max(1, keepdims=True))
+            found[length] += zip((p / p.sum(1, keepdims=True)).max(1), (f[at + length] - f[at]) / many, strict=True)
+    thresholds, floors = [0.0], [-np.inf]
+    for length in LENGTHS:
+        if found[length]:
+            score, f = np.quantile(np.array(found[length]), reject, 0, method="lower")
+        else:
+            score, f = thresholds[-1], floors[-1]
+        thresholds.append(score)
+        floors.append(f)
+    return np.array(thresholds[1:]), np.array(floors[1:])
 
 
 def labelled_sample(docs: DataFrame, per_label: int = 300, key: str = "doc_id", text: str = "text", label: str = "lang") -> DataFrame:
@@ -147,6 +193,10 @@ def judge(column: pa.Array, model: Model) -> tuple[list[str], np.ndarray, np.nda
     g = gram_table(raw, offsets, buckets)
     count = np.concatenate([[0], np.cumsum((g < buckets).sum(1))])
     n = count[offsets[1:]] - count[offsets[:-1]]
+    filled = np.concatenate([[0], np.cumsum(g[:, 0] < buckets)])
+    length = np.maximum(0, np.searchsorted(LENGTHS, filled[offsets[1:]] - filled[offsets[:-1]], "right") - 1)
+    cum = np.concatenate([[0.0], np.cumsum(model.familiar[g].sum(1))])
+    familiarity = (cum[offsets[1:]] - cum[offsets[:-1]]) / np.maximum(n, 1)
     z = np.zeros((len(texts), len(labels)))
     for c in range(len(labels)):
         cum = np.concatenate([[0.0], np.cumsum(table[:, c][g].sum(1, dtype=np.float64))])
@@ -160,7 +210,7 @@ def judge(column: pa.Array, model: Model) -> tuple[list[str], np.ndarray, np.nda
     sure = letters & bool(labels)
     names = [labels[b] if s else UNKNOWN for b, s in zip(best, sure, strict=True)]
     score = np.where(sure, score, 0.0)
-    return names, score, sure & (score >= model.threshold)
+    return names, score, sure & (score >= model.thresholds[length]) & (familiarity >= model.floors[length])
 
 
 def predict(docs: DataFrame, model: Model, key: str = "doc_id", text: str = "text") -> DataFrame:

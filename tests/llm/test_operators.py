@@ -316,6 +316,27 @@ def test_language_edge_cases(spark, odd, nothing):
     assert language_id.predict(nothing, model).count() == 0
 
 
+def test_language_rejects_junk_of_letters(spark, texts):
+    rng = random.Random(11)
+    letters = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ"
+
+    def words_of(chars: str) -> str:
+        return " ".join("".join(rng.choice(chars) for _ in range(rng.randint(2, 9))) for _ in range(60))
+
+    junk = [words_of(letters) for _ in range(40)] + ["".join(rng.choice(letters + "0123456789+/") for _ in range(400)) for _ in range(40)]
+    junk += ["".join(f'<div class="{rng.choice(letters)}{rng.randint(0, 99)}"><td>{rng.randint(0, 9999)}</td></div>' for _ in range(20)) for _ in range(40)]
+    junk += [words_of("".join(map(chr, range(0x430, 0x450)))) for _ in range(40)]
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    model = language_id.fit(docs)
+    bad = language_id.predict(spark.createDataFrame(list(enumerate(junk)), "doc_id long, text string"), model).collect()
+    assert sum(r["accepted"] for r in bad) <= 0.02 * len(bad)
+    # clean documents stay, and so do short pieces of them
+    plain = [t for t in texts.values() if t and re.fullmatch(r"[^\W\d_]+([ .,\n]+[^\W\d_]+)*[ .,\n]*", t)]
+    short = [" ".join(t.split()[:8]) for t in plain]
+    good = language_id.predict(spark.createDataFrame(list(enumerate(plain + short)), "doc_id long, text string"), model).collect()
+    assert len(plain) > 20 and sum(r["accepted"] for r in good) >= 0.98 * len(good)
+
+
 # ---- secrets
 
 
