@@ -3,7 +3,8 @@
 Stages take (spark, docs, sf_dir); each result is written as Parquet and read again as the next one's docs.
 All stages but the last return the columns of documents; the last returns one row per packed piece.
 
-Defined results: null or letterless texts go in the first stage; an empty table passes through all stages.
+Defined results: null or letterless texts go in the first stage; rows with a null id pass the near-duplicate stage;
+of repeated rows, with equal ids and texts, one is kept; an empty table passes through all stages.
 """
 
 from __future__ import annotations
@@ -15,7 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from subgraph_spark.llm import language_id, near_dedup, packing, secret_scan, suffix_dedup
-from subgraph_spark.session import checkpoint_root, ship
+from subgraph_spark.session import checkpoint_root, cut, ship
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -26,10 +27,19 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps one document, the one with the smallest id, of each group of near duplicates."""
+    """Keeps one row, one with the smallest id, of each group of near duplicates, and all rows with a null id."""
     ship(spark)
-    kept = near_dedup.classes(docs).where("kept").select("doc_id")
-    return docs.join(kept, "doc_id", "left_semi").select(docs.columns)
+    named = docs.where(F.col("doc_id").isNotNull())
+    if named.groupBy("doc_id").count().where("count > 1").isEmpty():
+        best = near_dedup.classes(named).where("kept").select("doc_id")
+        kept = named.join(best, "doc_id", "left_semi")
+    else:
+        # ids do not tell rows apart: the rows are numbered, and written down so that the numbers stay
+        numbered = cut(named.withColumn("_row", F.monotonically_increasing_id()))
+        of_row = near_dedup.classes(numbered, "_row").join(numbered.select("_row", "doc_id"), "_row")
+        best = of_row.groupBy("component_id").agg(F.min(F.struct("doc_id", "_row")).alias("m")).select("m._row")
+        kept = numbered.join(best, "_row", "left_semi")
+    return kept.select(docs.columns).unionByName(docs.where(F.col("doc_id").isNull()))
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -541,6 +541,23 @@ def test_pipeline_stages(spark, tmp_path, texts):
     check_packing(before.collect(), 2048)
 
 
+def test_pipeline_keeps_one_of_repeated_rows_and_null_ids(spark):
+    rng = random.Random(13)
+
+    def made() -> str:
+        return " ".join("".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(60))
+
+    repeated, own, other, first, second = (made() for _ in range(5))
+    near = repeated + " tail"
+    rows = [(7, repeated), (7, repeated), (9, near), (8, own), (None, other), (None, None), (5, first), (5, second)]
+    docs = spark.createDataFrame([(d, t, "en", "src0", len(t or "")) for d, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    want = sorted(str(r) for r in [(7, repeated), (8, own), (None, other), (None, None), (5, first), (5, second)])
+    once = corpus_pipeline.near_duplicates(spark, docs, SMALL)
+    assert once.columns == docs.columns and sorted(str((r["doc_id"], r["text"])) for r in once.collect()) == want
+    left = corpus_pipeline.repeated_passages(spark, once, SMALL)
+    assert sorted(str((r["doc_id"], r["text"])) for r in left.collect()) == want
+
+
 def test_pipeline_of_nothing(spark, nothing, odd):
     for _, stage in corpus_pipeline.STAGES[:-1]:
         assert stage(spark, nothing, SMALL).columns == nothing.columns
