@@ -18,7 +18,8 @@ Anchors with many distinct runs are divided by the place of the anchor in the wi
 windows of that place share, which again keeps equal windows together.
 
 Defined results: a null text is empty; texts shorter than SPAN keep all bytes; repeated rows count as
-occurrences of each other; a row with a null id keeps all bytes; an empty table gives no rows.
+occurrences of each other; a row with a null id keeps all bytes but counts for others; rows with equal ids are
+rows of their own; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -42,6 +43,7 @@ PIECE = 1 << 24
 #: Bytes of text in one suffix array, and distinct runs of an anchor beyond which it is divided in PARTS.
 BUCKET, MANY, PARTS = 1 << 20, 4000, 8
 U64 = np.uint64
+ROW = "_row"
 
 
 def pieces(raw: np.ndarray, offsets: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, int]]:
@@ -305,15 +307,22 @@ def removed(n: int, ranges: list[tuple[int, int]]) -> tuple[np.ndarray, int]:
     return gone, int((gone & ~np.concatenate([[False], gone[:-1]])).sum())
 
 
-def _marked(docs: DataFrame, key: str, text: str) -> tuple[DataFrame, DataFrame]:
-    inner = docs.select(F.col(key).alias("k"), F.coalesce(F.col(text), F.lit("")).cast("binary").alias("t"))
-    ranges = repeated_ranges(inner).groupBy("k").agg(F.collect_list(F.struct("first", "last")).alias("ranges"))
-    return inner, ranges
+def _keyed(docs: DataFrame, key: str) -> DataFrame:
+    """docs with a column ROW that tells rows apart: the id where it does, else a number, written down so that it stays."""
+    if docs.groupBy(F.col(key).alias("k")).count().where("count > 1 OR k IS NULL").isEmpty():
+        return docs.withColumn(ROW, F.col(key))
+    return cut(docs.withColumn(ROW, F.monotonically_increasing_id()))
+
+
+def _ranges(keyed: DataFrame, text: str) -> DataFrame:
+    """(ROW, ranges) of the rows with repeated windows."""
+    inner = keyed.select(F.col(ROW).alias("k"), F.coalesce(F.col(text), F.lit("")).cast("binary").alias("t"))
+    return repeated_ranges(inner).groupBy(F.col("k").alias(ROW)).agg(F.collect_list(F.struct("first", "last")).alias("_ranges"))
 
 
 def dedup(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Key, n_bytes, n_removed, n_spans and kept_sha256 of every text."""
-    inner, ranges = _marked(docs, key, text)
+    keyed = _keyed(docs.select(F.col(key).alias("k"), F.coalesce(F.col(text), F.lit("")).cast("binary").alias("t")), "k")
     kind = docs.schema[key].dataType.simpleString()
 
     def work(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -326,7 +335,8 @@ def dedup(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame
             cols = [pa.array(c) for c in zip(*rows, strict=True)]
             yield pa.RecordBatch.from_arrays([part.column("k"), *cols], [key, "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    return inner.join(ranges.hint("shuffle_hash"), "k", "left").select("k", "t", "ranges").mapInArrow(
+    own = F.when(F.col("k").isNotNull(), F.col("_ranges")).alias("ranges")
+    return keyed.join(_ranges(keyed, "t").hint("shuffle_hash"), ROW, "left").select("k", "t", own).mapInArrow(
         work, f"`{key}` {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
     )
 
@@ -345,9 +355,10 @@ def whole_characters(gone: np.ndarray, t: bytes) -> np.ndarray:
 
 def strip(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """docs with repeated strings removed from the text in whole characters; other columns as they are."""
-    inner, ranges = _marked(docs, key, text)
+    keyed = _keyed(docs, key)
     names = docs.columns
-    joined = docs.join(ranges.select(F.col("k").alias(key), F.col("ranges").alias("_ranges")).hint("shuffle_hash"), key, "left").select(*names, "_ranges")
+    own = F.when(F.col(key).isNotNull(), F.col("_ranges")).alias("_ranges")
+    joined = keyed.join(_ranges(keyed, text).hint("shuffle_hash"), ROW, "left").select(*names, own)
     at = names.index(text)
 
     def work(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

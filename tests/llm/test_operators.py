@@ -245,6 +245,22 @@ def test_strip_keeps_columns_and_characters(spark, odd):
     assert t == ""  # one repeated character all through
 
 
+def test_null_and_repeated_ids_count_as_occurrences(spark):
+    rng = random.Random(9)
+    rows = []
+    for i in range(60):
+        shared = "".join(rng.choice("abcdefgh ") for _ in range(230))  # one passage in three texts that differ around it
+        for d in (None, i, i if i % 3 == 0 else 1000 + i):
+            rows.append((d, "".join(rng.choice("ijkl ") for _ in range(150)) + shared + "".join(rng.choice("mnop ") for _ in range(150))))
+    want = brute_repeats(dict(enumerate(t for _, t in rows)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted((str(r["doc_id"]), r["n_bytes"], r["n_removed"], r["kept_sha256"]) for r in suffix_dedup.dedup(docs).collect())
+    whole = [hashlib.sha256(t.encode()).hexdigest() for _, t in rows]
+    assert got == sorted((str(d), want[n][0], want[n][1] if d is not None else 0, want[n][3] if d is not None else whole[n]) for n, (d, _) in enumerate(rows))
+    left = sorted((str(r["doc_id"]), hashlib.sha256(r["text"].encode()).hexdigest()) for r in suffix_dedup.strip(docs).collect())
+    assert left == sorted((d, h) for d, _, _, h in got)
+
+
 def test_suffix_empty(nothing):
     assert suffix_dedup.dedup(nothing).count() == 0
 
