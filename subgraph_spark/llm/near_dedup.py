@@ -2,8 +2,8 @@
 
 Every text has a set of 5-word shingles and a signature of ``M`` minima. Texts with equal sets form a class
 with one representative. Representatives are posted under each (coordinate, value) pair. Two sets of
-similarity 0.75 agree in fewer than ``MATCHES`` coordinates with probability about 1e-6, so a pair must
-collide that often:
+similarity 0.75 agree in fewer than ``MATCHES`` coordinates with probability 4.6e-6, so a pair must collide
+that often:
 
 * values held by one representative cannot collide and are skipped; a representative with fewer than
   ``MATCHES`` shared values has no partner at all;
