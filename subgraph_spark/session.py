@@ -31,6 +31,32 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def _folder(path: str):
+    sc = SparkSession.getActiveSession().sparkContext
+    found = sc._jvm.org.apache.hadoop.fs.Path(path)
+    return found.getFileSystem(sc._jsc.hadoopConfiguration()), found
+
+
+def stored(df: DataFrame) -> DataFrame:
+    """Write a frame as a table in the shared folder and read it again: lineage is cut and columns can be pruned.
+
+    Unlike a checkpoint the table is compressed, and ``discard`` frees it as soon as nothing needs it.
+    """
+    path = f"{checkpoint_root(df.sparkSession)}/stored-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._stored_at = path
+    return out
+
+
+def discard(*frames: DataFrame) -> None:
+    """Delete stored tables that nothing will read any more; other frames are left alone."""
+    for df in frames:
+        if path := getattr(df, "_stored_at", None):
+            fs, found = _folder(path)
+            fs.delete(found, True)
+
+
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
