@@ -2,7 +2,7 @@
 
 Every text has a set of 5-word shingles and a signature of ``M`` minima. Texts with equal sets form a class
 with one representative. Representatives are posted under each (coordinate, value) pair. Two sets of
-similarity 0.75 agree in fewer than ``MATCHES`` coordinates with probability 4.6e-6, so a pair must collide
+similarity 0.75 agree in fewer than ``MATCHES`` coordinates with probability 2.5e-8, so a pair must collide
 that often:
 
 * values held by one representative cannot collide and are skipped; a representative with fewer than
@@ -14,8 +14,8 @@ that often:
 * members of a pivot's group are seen as differences from a reference set: the pivot's, with all differences
   that most of the group shares taken over. If two members share no difference, their similarity follows
   from the numbers of shingles they lack and add, and each of them is then also similar to the member with
-  the fewest (see ``weights``). So everyone is compared with that member, and only members that share a
-  difference and are still in different components are candidates;
+  the fewest (see ``weights``). So everyone is compared with that member, and only members that share enough
+  of their rarest differences and are still in different components are candidates (``shared_differences``);
 * members of different groups are candidates if they share a posted value, are in different components so
   far, have a size ratio that allows a link, and collide often enough.
 
@@ -37,12 +37,14 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from subgraph_spark.llm import textbuf
-from subgraph_spark.session import cut
+from subgraph_spark.session import discard, shuffle_width, stored
 
 SPAN = 5
 M = 64
-MATCHES = 32
+MATCHES = 28
 PERCENT = 75
+#: Edges that one task may hold to end a search for components.
+LOCAL_EDGES = 1 << 20
 U64 = np.uint64
 _MIX = textbuf.mix64(np.arange(1, SPAN + 1, dtype=U64) * U64(0xA24BAED4963EE407)) | U64(1)
 _COORD = textbuf.mix64(np.arange(1, M + 1, dtype=U64) * U64(0x9FB21C651E98DF25)) | U64(1)
@@ -199,8 +201,21 @@ def compare(pairs: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFr
     return both.select("a", "b", "x", "y").mapInArrow(run, f"a {kind}, b {kind}, size long, linked boolean, diffs array<long>")
 
 
-def weights(compared: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """(pivot, k, d, w, p): members of each group, the pivot included, with differences from the group's reference.
+def attach(rows: DataFrame, facts: DataFrame, spread: str, unit: int) -> DataFrame:
+    """Join facts, one row per pivot with its number of ``members``, to many rows per pivot.
+
+    A pivot of more than ``unit`` members is dealt over several keys by a hash of ``spread``, and its facts are
+    repeated for each. There are at most (all members) / unit such pivots, so their list is broadcast.
+    """
+    hot = facts.where(F.col("members") > unit).select("pivot", F.ceil(F.col("members") / unit).cast("int").alias("_parts"))
+    part = F.pmod(F.xxhash64(spread), F.coalesce("_parts", F.lit(1))).cast("int")
+    left = rows.join(F.broadcast(hot), "pivot", "left").withColumn("_part", part).drop("_parts")
+    right = facts.join(F.broadcast(hot), "pivot", "left").withColumn("_part", F.explode(F.sequence(F.lit(0), F.coalesce("_parts", F.lit(1)) - 1)))
+    return left.join(right.drop("_parts"), ["pivot", "_part"]).drop("_part")
+
+
+def weights(compared: DataFrame, unit: int, percent: int = PERCENT) -> DataFrame:
+    """(pivot, k, p, d, w): members of each group, the pivot included, with differences from the group's reference.
 
     With p the reference's size, r shingles lacked and a added, members x and y without a common difference have
     an intersection of p - r(x) - r(y) and a union of p + a(x) + a(y). They are linked if and only if
@@ -209,12 +224,14 @@ def weights(compared: DataFrame, percent: int = PERCENT) -> DataFrame:
     """
     own = compared.groupBy(F.col("a").alias("pivot")).agg(F.count("*").alias("members"), F.max("size").alias("size"))
     rows = compared.select(F.col("a").alias("pivot"), F.col("b").alias("k"), "diffs")
-    told = rows.select("pivot", F.explode("diffs").alias("d"))
-    usual = told.groupBy("pivot", "d").agg(F.count("*").alias("c")).join(own, "pivot").where("2 * c > members + 1")
+    counts = rows.select("pivot", F.explode("diffs").alias("d")).groupBy("pivot", "d").agg(F.count("*").alias("c"))
+    usual = attach(counts.where("c > 1"), own, "d", unit).where("2 * c > members + 1")
     # each is held by most members, so there are at most twice as many as a member has differences on average
     usual = usual.groupBy("pivot").agg(F.collect_list("d").alias("usual"))
-    all_ = rows.union(own.select("pivot", F.col("pivot").alias("k"), F.array().cast("array<bigint>").alias("diffs")))
-    moved = all_.join(own.select("pivot", "size"), "pivot").join(usual, "pivot", "left").withColumn("usual", F.coalesce("usual", F.array().cast("array<bigint>")))
+    none = F.array().cast("array<bigint>")
+    facts = own.join(usual, "pivot", "left").withColumn("usual", F.coalesce("usual", none))
+    all_ = rows.union(own.select("pivot", F.col("pivot").alias("k"), none.alias("diffs")))
+    moved = attach(all_, facts, "k", unit)
     plus = F.size(F.filter("usual", lambda d: d.bitwiseAND(F.lit(1).cast("long")) == 1))
     p = F.col("size") + 2 * plus - F.size("usual")
     # a difference taken over is none any more; a member without it has the opposite one
@@ -225,20 +242,30 @@ def weights(compared: DataFrame, percent: int = PERCENT) -> DataFrame:
     return out.withColumn("w", 100 * (F.size("d") - added) + percent * added)
 
 
-def shared_differences(group: DataFrame, least: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """(pivot, d, k, w, p, nd): the differences under which members look for partners, by the prefix filter again.
+def shared_differences(members: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """(pivot, d, k, root, w, p, nd, far, both): the differences under which members look for partners.
 
     With s common differences members x and y are linked if and only if
-    (100 + percent) * s >= w(x) + w(y) - (100 - percent) * p. As no w is below the group's least, x needs a number
-    of common differences that is known in advance, and only the rarest of its shared ones are posted.
+    (100 + percent) * s >= w(x) + w(y) - (100 - percent) * p. A member is far if it is not linked to the one of
+    ``least`` weight by weights alone; of two members in different components one is far. So a far x needs
+    w(x) + least - (100 - percent) * p, whoever y is, and any y needs more than w(y) - least, as its partner is far.
+    By the prefix filter only the rarest of a member's shared differences are posted: ``both`` marks those that
+    remain under the second bound, which for members that add as much as they lack leaves at most half of all.
     """
-    flat = group.select("pivot", "k", F.explode("d").alias("d"))
+    keys = ["pivot", "k", "root", "w", "p", "nd", "least"]
+    flat = members.select(*keys[:5], F.size("d").alias("nd"), "least", F.explode("d").alias("d"))
     count = flat.groupBy("pivot", "d").agg(F.count("*").alias("c")).where("c > 1")
-    held = flat.join(count, ["pivot", "d"]).groupBy("pivot", "k").agg(F.sort_array(F.collect_list(F.struct("c", "d"))).alias("held"))
-    rows = held.join(group.select("pivot", "k", "w", "p", F.size("d").alias("nd")), ["pivot", "k"]).join(least, "pivot")
-    need = F.greatest(F.lit(1), F.ceil((F.col("w") + F.col("least") - (100 - percent) * F.col("p")) / F.lit(float(100 + percent)))).cast("int")
-    rows = rows.withColumn("need", need).where(F.size("held") >= F.col("need"))
-    return rows.select("pivot", "k", "w", "p", "nd", F.explode(F.slice("held", F.lit(1), F.size("held") - F.col("need") + 1)).alias("h")).select("pivot", "h.d", "k", "w", "p", "nd")
+    held = flat.join(count, ["pivot", "d"]).groupBy(*keys).agg(F.sort_array(F.collect_list(F.struct("c", "d"))).alias("held"))
+    beyond = F.col("w") + F.col("least") - (100 - percent) * F.col("p")
+    common = float(100 + percent)
+    any_ = F.floor((F.col("w") - F.col("least")) / F.lit(common)) + 1
+    far_ = F.greatest(F.lit(1), F.ceil(beyond / F.lit(common)))
+    rows = held.withColumn("far", beyond > 0).withColumn("strict", F.greatest(any_, far_).cast("int"))
+    rows = rows.withColumn("need", F.when(F.col("far"), far_).otherwise(any_).cast("int")).where(F.size("held") >= F.col("need"))
+    posted = F.posexplode(F.slice("held", F.lit(1), F.size("held") - F.col("need") + 1)).alias("at", "h")
+    both = (F.col("at") <= F.size("held") - F.col("strict")).alias("both")
+    rows = rows.select("pivot", "k", "root", "w", "p", "nd", "far", "strict", "held", posted)
+    return rows.select("pivot", "h.d", "k", "root", "w", "p", "nd", "far", both)
 
 
 def collide(pairs: DataFrame, reps: DataFrame, matches: int = MATCHES) -> DataFrame:
@@ -255,25 +282,53 @@ def collide(pairs: DataFrame, reps: DataFrame, matches: int = MATCHES) -> DataFr
     return both.select("a", "b", "x", "y").mapInArrow(run, f"a {kind}, b {kind}")
 
 
-def components(links: DataFrame) -> DataFrame:
-    """(k, root) for every linked k: the smallest id reachable over the links (a, b)."""
-    edges = cut(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
+def forest(pairs: Iterable[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+    """(id, smallest id of its component) of the ids in some edges, by minima and pointer jumps."""
+    u, v = (np.concatenate(x) for x in zip(*pairs, strict=True))
+    ids, code = np.unique(np.concatenate([u, v]), return_inverse=True)
+    x, y = code[: len(u)], code[len(u) :]
+    low = np.arange(len(ids))
+    while True:
+        was = low.copy()
+        np.minimum.at(low, low[x], was[y])
+        np.minimum.at(low, low[y], was[x])
+        while not np.array_equal(low, low[low]):
+            low = low[low]
+        if np.array_equal(low[x], low[y]):
+            return ids, ids[low]
+
+
+def components(links: DataFrame, local: int = LOCAL_EDGES) -> DataFrame:
+    """(k, root) for every linked k: the smallest id reachable over the links (a, b).
+
+    Rounds of min-label star contraction. As soon as no more than ``local`` edges are left, one task ends the work.
+    """
+    kind = links.schema["a"].dataType.simpleString()
+    edges = stored(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
 
-    def state(df: DataFrame) -> tuple:
-        return tuple(df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pairs = [tuple(b.column(c).to_numpy(zero_copy_only=False) for c in "uv") for b in batches if b.num_rows]
+        if pairs:
+            ids, low = forest(pairs)
+            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(low)], ["k", "root"])
 
-    was = state(edges)
+    was = None
     while True:
+        n, total = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
+        if n <= local:
+            out = stored(edges.coalesce(1).mapInArrow(run, f"k {kind}, root {kind}"))
+            discard(edges)
+            return out
+        if (n, total) == was:
+            return edges.select(F.col("u").alias("k"), F.col("v").alias("root"))
+        was = (n, total)
         both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        edges = cut(small.union(low.select("u", F.col("m").alias("v"))).distinct())
-        now = state(edges)
-        if now == was:
-            return edges.select(F.col("u").alias("k"), F.col("v").alias("root"))
-        was = now
+        done, edges = edges, stored(small.union(low.select("u", F.col("m").alias("v"))).distinct())
+        discard(done)
 
 
 def labels(reps: DataFrame, links: DataFrame) -> DataFrame:
@@ -283,51 +338,66 @@ def labels(reps: DataFrame, links: DataFrame) -> DataFrame:
 
 def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", matches: int = MATCHES, percent: int = PERCENT) -> DataFrame:
     """Key, n_shingles, component_id and kept of every row."""
-    table = cut(sketch(docs, key, text))
+    table = stored(sketch(docs, key, text))
     filled = table.where("n > 0 AND k IS NOT NULL")
+    if not filled.groupBy("k").count().where("count > 1").isEmpty():
+        # ids do not tell rows apart: the rows are numbered, and written down so that the numbers stay
+        discard(table)
+        numbered = stored(docs.select(F.col(key).alias("_id"), F.col(text).alias("_text"), F.monotonically_increasing_id().alias("_row")))
+        of_row = classes(numbered.select("_row", F.when(F.col("_id").isNotNull(), F.col("_text")).alias("_text")), "_row", "_text", matches, percent)
+        sizes = sketch(numbered.where("_id IS NULL"), "_row", "_text").select(F.col("k").alias("_row"), "n")
+        of_row = of_row.join(numbered.select("_row", "_id"), "_row").join(sizes, "_row", "left")
+        least = of_row.groupBy("component_id").agg(F.min("_id").alias("c"))
+        out = of_row.join(least, "component_id").select(F.col("_id").alias(key), F.coalesce("n", "n_shingles").alias("n_shingles"), F.col("c").alias("component_id"))
+        return out.withColumn("kept", F.col(key).eqNullSafe(F.col("component_id")))
     groups = filled.groupBy("digest").agg(F.min("k").alias("k"))
-    reps = cut(filled.join(groups.select("k"), "k", "left_semi").dropDuplicates(["k"]))
-    held = cut(shared_values(post(reps), matches))
+    reps = stored(filled.join(groups.select("k"), "k", "left_semi"))
+    held = stored(shared_values(post(reps), matches))
     suspects = held.select("k")
-    sets = cut(sets_of(docs.select(F.col(key).alias("k"), F.col(text).alias("t")).join(suspects, "k", "left_semi"), "k", "t").dropDuplicates(["k"]))
+    sets = stored(sets_of(docs.select(F.col(key).alias("k"), F.col(text).alias("t")).join(suspects, "k", "left_semi"), "k", "t"))
 
     # everyone against its pivot, then against the member of its group with the least weight
-    compared = cut(compare(pivots(held), sets, percent))
-    links = compared.where("linked").select("a", "b")
-    root = labels(suspects, links)
-    group = cut(weights(compared, percent))
-    centre = group.groupBy("pivot").agg(F.min(F.struct("w", "k")).alias("m")).select("pivot", F.col("m.k").alias("a"))
-    again = group.select("pivot", F.col("k").alias("b")).join(centre.where("a <> pivot"), "pivot").where("a <> b").select("a", "b")
-    links = cut(links.union(confirm(again, sets, percent)))
-    root = cut(labels(suspects, links))
+    compared = stored(compare(pivots(held), sets, percent))
+    unit = max(64, compared.count() // (4 * shuffle_width(docs.sparkSession)))
+    group = stored(weights(compared, unit, percent))
+    facts = group.groupBy("pivot").agg(F.count("*").alias("members"), F.min(F.struct("w", "k")).getField("k").alias("a"))
+    again = attach(group.select("pivot", F.col("k").alias("b")), facts.where("a <> pivot"), "b", unit).where("a <> b").select("a", "b")
+    links = stored(compared.where("linked").select("a", "b").union(confirm(again, sets, percent)))
+    root = stored(labels(suspects, links))
 
     # those not in their centre's component may be a cluster of their own: they choose pivots among themselves
-    of_centre = group.join(centre, "pivot").select("k", "a").join(root.select(F.col("k").alias("a"), F.col("root").alias("r")), "a")
-    left = of_centre.join(root, "k").where("root <> r").select("k").distinct()
-    links = cut(links.union(confirm(pivots(held.join(left, "k", "left_semi")), sets, percent)))
-    root = cut(labels(suspects, links))
-    side = reps.select("k", "n").join(root, "k")
-    ratio = 100 * F.least("x.n", "y.n") >= percent * F.greatest("x.n", "y.n")
+    members = group.join(root, "k")
+    facts = members.groupBy("pivot").agg(F.count("*").alias("members"), F.min(F.struct("w", "k", "root")).alias("m"))
+    facts = facts.select("pivot", "members", F.col("m.root").alias("of_centre"))
+    left = attach(members.select("pivot", "k", "root"), facts, "k", unit).where("root <> of_centre").select("k").distinct()
+    more = stored(links.union(confirm(pivots(held.join(left, "k", "left_semi")), sets, percent)))
+    was, root = root, stored(labels(suspects, more))
+    discard(links, was)
 
     # within a group: a shared difference
-    least = group.groupBy("pivot").agg(F.min("w").alias("least"))
-    told = shared_differences(group, least, percent).join(side, "k")
-    mixed = told.groupBy("pivot", "d").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("pivot", "d")
-    told = told.join(mixed, ["pivot", "d"], "left_semi")
-    same = (F.col("x.pivot") == F.col("y.pivot")) & (F.col("x.d") == F.col("y.d")) & (F.col("x.k") < F.col("y.k")) & (F.col("x.root") != F.col("y.root"))
+    members = group.join(root, "k")
+    facts = members.groupBy("pivot").agg(F.count("*").alias("members"), F.min("w").alias("least"), F.min("root").alias("lo"), F.max("root").alias("hi"))
+    told = shared_differences(attach(members, facts.where("lo <> hi"), "k", unit), percent)
+    mixed = told.groupBy("pivot", "d").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.max("far").alias("far")).where("lo <> hi AND far")
+    told = stored(told.join(mixed.select("pivot", "d"), ["pivot", "d"], "left_semi"))
+    same = (F.col("x.pivot") == F.col("y.pivot")) & (F.col("x.d") == F.col("y.d")) & (F.col("x.root") != F.col("y.root"))
+    far = F.col("x.far") & F.col("y.both") & (~F.col("y.far") | (F.col("x.both") & (F.col("x.k") < F.col("y.k"))))
     enough = F.col("x.w") + F.col("y.w") - (100 - percent) * F.col("x.p") <= (100 + percent) * F.least("x.nd", "y.nd")
-    inner = told.alias("x").join(told.alias("y"), same & ratio & enough).select(F.col("x.k").alias("a"), F.col("y.k").alias("b"))
+    inner = told.alias("x").join(told.alias("y"), same & far & enough).select(F.least("x.k", "y.k").alias("a"), F.greatest("x.k", "y.k").alias("b"))
 
     # across groups: a shared posted value
+    side = reps.select("k", "n").join(root, "k")
+    ratio = 100 * F.least("x.n", "y.n") >= percent * F.greatest("x.n", "y.n")
     own = compared.select(F.col("b").alias("k"), F.col("a").alias("pivot"))
     marked = prefixes(held, matches).join(side, "k").join(own, "k", "left").withColumn("pivot", F.coalesce("pivot", "k"))
     mixed = marked.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min("pivot").alias("p"), F.max("pivot").alias("q")).where("lo <> hi AND p <> q").select("key")
     marked = marked.join(mixed, "key", "left_semi")
     other = (F.col("x.key") == F.col("y.key")) & (F.col("x.k") < F.col("y.k")) & (F.col("x.root") != F.col("y.root")) & (F.col("x.pivot") != F.col("y.pivot"))
     outer = marked.alias("x").join(marked.alias("y"), other & ratio).select(F.col("x.k").alias("a"), F.col("y.k").alias("b"))
-    links = links.union(confirm(cut(collide(inner.union(outer).distinct(), reps, matches)), sets, percent))
+    tried = stored(collide(inner.union(outer).distinct(), reps, matches))
+    root = stored(labels(suspects, more.union(confirm(tried, sets, percent))))
+    discard(held, sets, compared, group, more, told, tried)
 
-    root = labels(suspects, links)
     of_class = groups.join(root, "k", "left").select("digest", F.coalesce("root", "k").alias("root"))
     out = table.withColumn("digest", F.when(F.col("n") > 0, F.col("digest"))).join(of_class, "digest", "left")
     component = F.when(F.col("k").isNotNull(), F.coalesce("root", "k"))
