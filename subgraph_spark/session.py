@@ -61,9 +61,14 @@ def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+#: Bytes of an Arrow batch for Python workers, so that long texts do not add up to large batches.
+BATCH_BYTES = 4 << 20
+
+
 def ship(spark: SparkSession) -> SparkSession:
-    """Sends this package to the Python workers once per context, wherever they run."""
+    """Sends this package to the Python workers once per context, wherever they run, and bounds their batches."""
     sc = spark.sparkContext
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
     if getattr(sc, "_subgraph_shipped", False):
         return spark
     package = os.path.dirname(os.path.abspath(__file__))
