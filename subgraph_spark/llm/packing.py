@@ -2,9 +2,11 @@
 
 The plan is made from the histogram of piece lengths alone, which has at most ``limit`` bins whatever the
 number of texts. Patterns of one to three pieces that fill a sequence exactly are enumerated; repeat counts
-that fit the histogram are found by non-negative least squares and rounded down within what is there; the
-residual histogram is packed by best fit, again as patterns with repeat counts. Pieces then take their places
-without any plan of data size: the r-th piece of a length goes to the slot whose range of ranks holds r.
+that fit the histogram are found by non-negative least squares and rounded to the nearest whole number, one at
+least, within what is there, best supported patterns first. The same is done with the histogram that is left
+until it has no exact pattern any more, so that least squares also place what is rare. Only then the residual is
+packed by best fit, again as patterns with repeat counts. Pieces take their places without any plan of data
+size: the r-th piece of a length goes to the slot whose range of ranks holds r.
 
 Ranks within a length need no sort and no task per length: every partition counts its own pieces, a small
 table of (partition, length) counts gives the offsets, and ranks are local place plus offset.
@@ -28,6 +30,8 @@ from subgraph_spark.llm import textbuf, word_bpe
 from subgraph_spark.session import cut
 
 Plan = list[tuple[tuple[int, ...], int]]
+#: Fitted repeats below this wait for the next fit.
+WEAK = 0.02
 
 
 def exact_patterns(counts: np.ndarray) -> np.ndarray:
@@ -46,7 +50,7 @@ def exact_patterns(counts: np.ndarray) -> np.ndarray:
     return np.concatenate(out)
 
 
-def fit_repeats(patterns: np.ndarray, counts: np.ndarray, rounds: int = 200) -> np.ndarray:
+def fit_repeats(patterns: np.ndarray, counts: np.ndarray, rounds: int = 60) -> np.ndarray:
     """Non-negative repeats x that minimise the squared error of pattern sums against the histogram.
 
     Multiplicative updates keep every x non-negative and never need the matrix: a pattern is its slots.
@@ -71,14 +75,15 @@ def fit_repeats(patterns: np.ndarray, counts: np.ndarray, rounds: int = 200) ->
     return x
 
 
-def whole_repeats(patterns: np.ndarray, x: np.ndarray, left: np.ndarray) -> Plan:
-    """Rounded-down repeats taken while the histogram still holds all of a pattern's pieces; lowers ``left``."""
+def whole_repeats(patterns: np.ndarray, x: np.ndarray, left: np.ndarray, least: float) -> Plan:
+    """Repeats of at least ``least`` rounded to whole numbers above 0, highest first, as far as the histogram still
+    holds all of a pattern's pieces; lowers ``left``."""
     plan: Plan = []
     for k in np.argsort(-x, kind="stable"):
-        slots = tuple(int(v) for v in patterns[k] if v)
-        want = int(x[k] + 0.5)
-        if want < 1:
+        if x[k] < least:
             break
+        slots = tuple(int(v) for v in patterns[k] if v)
+        want = max(1, int(x[k] + 0.5))
         for v in set(slots):
             want = min(want, int(left[v]) // slots.count(v))
         if want:
@@ -88,31 +93,57 @@ def whole_repeats(patterns: np.ndarray, x: np.ndarray, left: np.ndarray) -> Plan
     return plan
 
 
+def fitted(left: np.ndarray) -> Plan:
+    """Patterns with repeats by least squares, refitted on what is left until no exact pattern is; lowers ``left``.
+
+    Weak patterns wait for the next fit, as long as a fit places a quarter of what is left without them.
+    """
+    plan: Plan = []
+    while len(patterns := exact_patterns(left)):
+        x, before = fit_repeats(patterns, left), left.sum()
+        plan += whole_repeats(patterns, x, left, WEAK)
+        if 4 * left.sum() > 3 * before:
+            plan += whole_repeats(patterns, x, left, 0.0)
+        if left.sum() == before:  # patterns that need a length more often than it is left
+            break
+    return plan
+
+
 def best_fit(left: np.ndarray) -> Plan:
     """Best-fit decreasing on the histogram, many equal sequences at a time; lowers ``left`` to zero."""
     limit = len(left) - 1
+    many = left.tolist()
+    many[0] = 1  # a stop
+    down = list(range(limit + 1))  # towards the longest length of at most v that is left
+
+    def longest(v: int) -> int:
+        found = v
+        while not many[found]:
+            found = down[found] if down[found] < found else found - 1
+        while v > found:
+            down[v], v = found, down[v] if down[v] < v else v - 1
+        return found
+
     plan: Plan = []
-    top = limit
-    while True:
-        while top > 0 and not left[top]:
-            top -= 1
-        if top == 0:
-            return plan
+    while top := longest(limit):
         slots, room = [top], limit - top
         used = {top: 1}
-        while room > 0:
-            v = min(room, top)
-            while v > 0 and left[v] <= used.get(v, 0):
-                v -= 1
-            if not v:
-                break
+        while v := longest(min(room, top)):
+            if many[v] <= used.get(v, 0):
+                v = longest(v - 1)
+                while v and many[v] <= used.get(v, 0):
+                    v = longest(v - 1)
+                if not v:
+                    break
             slots.append(v)
             used[v] = used.get(v, 0) + 1
             room -= v
-        repeat = min(int(left[v]) // c for v, c in used.items())
+        repeat = min(many[v] // c for v, c in used.items())
         for v in slots:
-            left[v] -= repeat
+            many[v] -= repeat
         plan.append((tuple(slots), repeat))
+    left[:] = 0
+    return plan
 
 
 def make_plan(counts: np.ndarray) -> Plan:
@@ -124,8 +155,7 @@ def make_plan(counts: np.ndarray) -> Plan:
     if left[limit]:
         plan.append(((limit,), int(left[limit])))
         left[limit] = 0
-    patterns = exact_patterns(left)
-    plan += whole_repeats(patterns, fit_repeats(patterns, left), left)
+    plan += fitted(left)
     return plan + best_fit(left)
 
 

@@ -465,6 +465,23 @@ def test_plans_use_every_piece_once(lengths):
     assert used.tolist() == counts.tolist()
 
 
+def test_least_squares_place_most_pieces(spark):
+    counts = np.bincount([r["length"] for r in queries.op8_packing(spark, SMALL).collect()], minlength=2049)
+    left = counts.copy()
+    left[2048] = 0
+    pieces = left.sum()
+    assert sum(len(slots) * repeat for slots, repeat in packing.fitted(left)) >= 0.8 * pieces
+    bound = -(-int((counts * np.arange(2049)).sum()) // 2048)
+    assert sum(repeat for _, repeat in packing.make_plan(counts)) <= bound + 1
+
+
+def test_plans_end_on_awkward_histograms():
+    for lengths in ([683, 683, 682], [683, 682, 682], [1024], [1, 2047, 2047], [2048] * 3, [5] * 1000):
+        counts = np.bincount(lengths, minlength=2049)
+        used = sum((np.bincount(slots, minlength=2049) * repeat for slots, repeat in packing.make_plan(counts)), np.zeros(2049, int))
+        assert used.tolist() == counts.tolist()
+
+
 def test_packing_edge_cases(odd, nothing):
     check_packing(packing.pack(odd, VOCABULARY, limit=64).collect(), 64)
     assert packing.pack(nothing, VOCABULARY).count() == 0
