@@ -37,11 +37,13 @@ def _folder(path: str):
     return found.getFileSystem(sc._jsc.hadoopConfiguration()), found
 
 
-def stored(df: DataFrame) -> DataFrame:
+def stored(df: DataFrame, files: int | None = None) -> DataFrame:
     """Write a frame as a table in the shared folder and read it again: lineage is cut and columns can be pruned.
 
-    Unlike a checkpoint the table is compressed, and ``discard`` frees it as soon as nothing needs it.
+    Unlike a checkpoint the table is compressed, and ``discard`` frees it as soon as nothing needs it. ``files``
+    gathers a frame of known small size in so many files, after it was computed by as many tasks as it takes.
     """
+    df = df if files is None else df.repartition(files)
     path = f"{checkpoint_root(df.sparkSession)}/stored-{uuid.uuid4().hex}"
     df.write.parquet(path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
