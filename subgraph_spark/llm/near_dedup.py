@@ -45,6 +45,8 @@ MATCHES = 28
 PERCENT = 75
 #: Edges that one task may hold to end a search for components.
 LOCAL_EDGES = 1 << 20
+#: Links or roots in a stored file.
+FILE_ROWS = 1 << 20
 U64 = np.uint64
 _MIX = textbuf.mix64(np.arange(1, SPAN + 1, dtype=U64) * U64(0xA24BAED4963EE407)) | U64(1)
 _COORD = textbuf.mix64(np.arange(1, M + 1, dtype=U64) * U64(0x9FB21C651E98DF25)) | U64(1)
@@ -304,7 +306,7 @@ def components(links: DataFrame, local: int = LOCAL_EDGES) -> DataFrame:
     Rounds of min-label star contraction. As soon as no more than ``local`` edges are left, one task ends the work.
     """
     kind = links.schema["a"].dataType.simpleString()
-    edges = stored(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
+    edges = links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v"))
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pairs = [tuple(b.column(c).to_numpy(zero_copy_only=False) for c in "uv") for b in batches if b.num_rows]
@@ -316,9 +318,7 @@ def components(links: DataFrame, local: int = LOCAL_EDGES) -> DataFrame:
     while True:
         n, total = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if n <= local:
-            out = stored(edges.coalesce(1).mapInArrow(run, f"k {kind}, root {kind}"))
-            discard(edges)
-            return out
+            return edges.coalesce(1).mapInArrow(run, f"k {kind}, root {kind}")
         if (n, total) == was:
             return edges.select(F.col("u").alias("k"), F.col("v").alias("root"))
         was = (n, total)
@@ -356,22 +356,25 @@ def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", matches: i
     suspects = held.select("k")
     sets = stored(sets_of(docs.select(F.col(key).alias("k"), F.col(text).alias("t")).join(suspects, "k", "left_semi"), "k", "t"))
 
+    # links and roots are a few numbers for each suspect: a file holds a million of them
+    files = 1 + held.count() // FILE_ROWS
+
     # everyone against its pivot, then against the member of its group with the least weight
     compared = stored(compare(pivots(held), sets, percent))
     unit = max(64, compared.count() // (4 * shuffle_width(docs.sparkSession)))
     group = stored(weights(compared, unit, percent))
     facts = group.groupBy("pivot").agg(F.count("*").alias("members"), F.min(F.struct("w", "k")).getField("k").alias("a"))
     again = attach(group.select("pivot", F.col("k").alias("b")), facts.where("a <> pivot"), "b", unit).where("a <> b").select("a", "b")
-    links = stored(compared.where("linked").select("a", "b").union(confirm(again, sets, percent)))
-    root = stored(labels(suspects, links))
+    links = stored(compared.where("linked").select("a", "b").union(confirm(again, sets, percent)), files)
+    root = stored(labels(suspects, links), files)
 
     # those not in their centre's component may be a cluster of their own: they choose pivots among themselves
     members = group.join(root, "k")
     facts = members.groupBy("pivot").agg(F.count("*").alias("members"), F.min(F.struct("w", "k", "root")).alias("m"))
     facts = facts.select("pivot", "members", F.col("m.root").alias("of_centre"))
     left = attach(members.select("pivot", "k", "root"), facts, "k", unit).where("root <> of_centre").select("k").distinct()
-    more = stored(links.union(confirm(pivots(held.join(left, "k", "left_semi")), sets, percent)))
-    was, root = root, stored(labels(suspects, more))
+    more = stored(links.union(confirm(pivots(held.join(left, "k", "left_semi")), sets, percent)), files)
+    was, root = root, stored(labels(suspects, more), files)
     discard(links, was)
 
     # within a group: a shared difference
@@ -394,9 +397,10 @@ def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", matches: i
     marked = marked.join(mixed, "key", "left_semi")
     other = (F.col("x.key") == F.col("y.key")) & (F.col("x.k") < F.col("y.k")) & (F.col("x.root") != F.col("y.root")) & (F.col("x.pivot") != F.col("y.pivot"))
     outer = marked.alias("x").join(marked.alias("y"), other & ratio).select(F.col("x.k").alias("a"), F.col("y.k").alias("b"))
-    tried = stored(collide(inner.union(outer).distinct(), reps, matches))
-    root = stored(labels(suspects, more.union(confirm(tried, sets, percent))))
-    discard(held, sets, compared, group, more, told, tried)
+    tried = collide(inner.union(outer).distinct(), reps, matches)
+    links = stored(more.union(confirm(tried, sets, percent)), files)
+    was, root = root, stored(labels(suspects, links), files)
+    discard(held, sets, compared, group, told, more, links, was)
 
     of_class = groups.join(root, "k", "left").select("digest", F.coalesce("root", "k").alias("root"))
     out = table.withColumn("digest", F.when(F.col("n") > 0, F.col("digest"))).join(of_class, "digest", "left")
