@@ -1,8 +1,11 @@
 """Quality rules as a short-circuit cascade, in DataFrame functions only.
 
 Every rule's cost and selectivity are estimated on a bounded sample; rules then run in descending order
-of rejection per cost inside one CASE expression, so a rejected text never reaches the dearer rules.
-The order changes the work, never the verdict: a text is kept if and only if no rule rejects it.
+of rejection per cost inside one CASE expression, so a rejected text never reaches the dearer rules: those over
+letters, lines and words are computed nowhere else. Only the base numbers, which are part of the result, are
+measured for every text. The order changes the work, never the verdict: a text is kept if and only if no rule
+rejects it. The sample is the head of the table, taken partition by partition until it is full, and is used for
+nothing but the order.
 
 Defined results: a null text has no words and is rejected by ``few_words``; repeated rows are judged
 alike; an empty table gives an empty result; further columns of the input pass through untouched by
@@ -23,6 +26,7 @@ from pyspark.sql import functions as F
 WORD = r"[^\x20\x09-\x0D]+"
 BLANKS = " \t\n\x0b\x0c\r"
 SYMBOLS = "#*$%&|<>"
+BULLETS = ("-", "*", "•")
 #: Rows of the sample on which cost and selectivity of the rules are estimated.
 SAMPLE_ROWS = 2000
 
@@ -66,7 +70,7 @@ def repeated_words(windows: Column, span: int = 5) -> Column:
 
 
 def measures(docs: DataFrame, text: str = "text") -> DataFrame:
-    """Adds n_words, word_chars, n_symbols, n_dup_lines and n_repeat_words (all long)."""
+    """Adds n_words, word_chars, n_symbols, n_dup_lines and n_repeat_words (all long), and the words and lines."""
     t = F.coalesce(F.col(text), F.lit(""))
     out = docs.withColumn("_qr_words", F.regexp_extract_all(t, F.lit(WORD), F.lit(0)))
     lines = F.filter(F.split(t, "\n", -1), lambda x: F.length(F.translate(x, BLANKS, "")) > 0)
@@ -81,7 +85,7 @@ def measures(docs: DataFrame, text: str = "text") -> DataFrame:
     repeats = F.size(F.array_distinct("_qr_windows")) < F.size("_qr_windows")
     return out.withColumn(
         "n_repeat_words", F.when(repeats, repeated_words(F.col("_qr_windows"))).otherwise(F.lit(0).cast("long"))
-    ).drop("_qr_words", "_qr_lines", "_qr_windows")
+    ).drop("_qr_windows")
 
 
 @dataclass(frozen=True)
@@ -97,6 +101,8 @@ def default_rules(text: str = "text") -> list[Rule]:
     t = F.coalesce(F.col(text), F.lit(""))
     n, chars = F.col("n_words"), F.col("word_chars")
     letters = F.length(F.regexp_replace(t, r"\P{L}+", ""))
+    capitals = F.length(F.regexp_replace(t, r"\P{Lu}+", ""))
+    lines = F.size("_qr_lines")
     return [
         Rule("few_words", n < 10),
         Rule("repeated_windows", 100 * F.col("n_repeat_words") > 20 * n),
@@ -104,6 +110,10 @@ def default_rules(text: str = "text") -> list[Rule]:
         Rule("duplicate_lines", (F.col("n_dup_lines") >= 10) & (F.col("n_dup_lines") * 4 > n)),
         Rule("word_length", (chars > 40 * n) | (chars < 2 * n)),
         Rule("few_letters", 10 * letters < 3 * chars),
+        Rule("capitals", (letters >= 50) & (10 * capitals > 8 * letters)),
+        Rule("bullet_lines", (lines >= 10) & (10 * F.size(F.filter("_qr_lines", lambda x: F.ltrim(x).substr(1, 1).isin(*BULLETS))) > 9 * lines)),
+        Rule("cut_lines", (lines >= 10) & (10 * F.size(F.filter("_qr_lines", lambda x: F.rtrim(x).endswith("...") | F.rtrim(x).endswith("…"))) > 5 * lines)),
+        Rule("few_distinct_words", (n >= 50) & (20 * F.size(F.array_distinct("_qr_words")) < n)),
     ]
 
 
@@ -135,16 +145,16 @@ def cascade(rules: Sequence[Rule]) -> Column:
 def judge(docs: DataFrame, rules: Sequence[Rule] | None = None, text: str = "text", sample_rows: int = SAMPLE_ROWS) -> DataFrame:
     """docs with the measures, base_failed and kept; the cascade's order comes from a bounded sample."""
     rules = list(rules or default_rules(text))
-    sample = measures(docs.limit(sample_rows), text).persist(StorageLevel.MEMORY_AND_DISK)
+    head = docs.sparkSession.createDataFrame(docs.select(text).limit(sample_rows).toArrow())
+    sample = measures(head, text).persist(StorageLevel.MEMORY_AND_DISK)
     try:
         ordered = order_rules(rules, estimate(sample, rules))
     finally:
         sample.unpersist()
     measured = measures(docs, text)
     n = F.col("n_words")
-    return measured.withColumn("base_failed", (n < 10) | (100 * F.col("n_repeat_words") > 20 * n)).withColumn(
-        "kept", cascade(ordered).isNull()
-    )
+    measured = measured.withColumn("base_failed", (n < 10) | (100 * F.col("n_repeat_words") > 20 * n))
+    return measured.withColumn("kept", cascade(ordered).isNull()).drop("_qr_words", "_qr_lines")
 
 
 #: The same verdict for DuckDB.
@@ -168,13 +178,19 @@ WITH t AS (
          length(regexp_replace(text, '[^#*$%&|<>]+', '', 'g'))::BIGINT AS n_symbols,
          (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines,
          coalesce(n_repeat_words, 0)::BIGINT AS n_repeat_words,
-         length(regexp_replace(text, '\PL+', '', 'g'))::BIGINT AS letters
+         length(regexp_replace(text, '\PL+', '', 'g'))::BIGINT AS letters,
+         length(regexp_replace(text, '\P{Lu}+', '', 'g'))::BIGINT AS capitals, len(lines) AS n_lines,
+         len(list_filter(lines, lambda x: regexp_matches(x, '^ *[-*•]'))) AS n_bullets,
+         len(list_filter(lines, lambda x: regexp_matches(x, '([.][.][.]|…) *$'))) AS n_cut,
+         len(list_distinct(words)) AS n_distinct
   FROM w LEFT JOIN cov ON cov.doc_id = w.doc_id
 ), b AS (
   SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM m
 )
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
        NOT (base_failed OR 10 * n_symbols > 4 * n_words OR (n_dup_lines >= 10 AND n_dup_lines * 4 > n_words)
-            OR word_chars > 40 * n_words OR word_chars < 2 * n_words OR 10 * letters < 3 * word_chars) AS kept
+            OR word_chars > 40 * n_words OR word_chars < 2 * n_words OR 10 * letters < 3 * word_chars
+            OR (letters >= 50 AND 10 * capitals > 8 * letters) OR (n_lines >= 10 AND 10 * n_bullets > 9 * n_lines)
+            OR (n_lines >= 10 AND 10 * n_cut > 5 * n_lines) OR (n_words >= 50 AND 20 * n_distinct < n_words)) AS kept
 FROM b
 """
