@@ -165,21 +165,22 @@ def limits(texts: list[str], logits: np.ndarray, bias: np.ndarray, familiar: np.
 
 
 def labelled_sample(docs: DataFrame, per_label: int = 300, key: str = "doc_id", text: str = "text", label: str = "lang") -> DataFrame:
-    """A bounded sample: for each label the first rows in the order of a hash; partial top-k before the shuffle."""
-    w = Window.partitionBy("y").orderBy("h", "k")
-    return (
-        docs.where(F.col(label).isNotNull() & F.col(text).isNotNull())
-        .select(F.col(key).alias("k"), F.col(label).alias("y"), F.xxhash64(F.col(key), F.length(text)).alias("h"), F.col(text).alias("t"))
-        .withColumn("r", F.row_number().over(w))
-        .where(F.col("r") <= per_label)
-        .select("y", "t", "h", "k")
-    )
-
-
-def fit(docs: DataFrame, per_label: int = 300, max_labels: int = 200, **options) -> Model:
-    """Trains on the bounded sample (per_label x max_labels texts at most, collected to the driver)."""
-    sample = labelled_sample(docs, per_label)
-    rows = sorted(sample.limit(per_label * max_labels).collect(), key=lambda r: (r["h"], str(r["k"])))
+    """A bounded sample: for each label the first rows in the order of a hash.
+
+    Which rows these are is found on labels and hashes alone, by a partial top-k before the shuffle; their texts are
+    then read by a broadcast of at most per_label hashes a label.
+    """
+    known = docs.where(F.col(label).isNotNull() & F.col(text).isNotNull())
+    h = F.xxhash64(F.col(key), F.length(text), F.lit(1))
+    slim = known.select(F.col(label).alias("y"), h.alias("h")).distinct()
+    picked = slim.withColumn("r", F.row_number().over(Window.partitionBy("y").orderBy("h"))).where(F.col("r") <= per_label).select("y", "h")
+    rows = known.select(F.col(key).alias("k"), F.col(label).alias("y"), h.alias("h"), F.col(text).alias("t"))
+    return rows.join(F.broadcast(picked), ["y", "h"], "left_semi").dropDuplicates(["y", "h"]).select("y", "t", "h", "k")
+
+
+def fit(docs: DataFrame, per_label: int = 300, **options) -> Model:
+    """Trains on the bounded sample: per_label texts of each label, collected to the driver."""
+    rows = sorted(labelled_sample(docs, per_label).collect(), key=lambda r: (r["h"], str(r["y"])))
     return train([r["t"] for r in rows], [r["y"] for r in rows], **options)
 
 
