@@ -138,15 +138,18 @@ class Counters:
 class Enumerator:
     """Depth-first enumeration along an order, with caching of intersections and failing sets as options.
 
-    index(b, w) gives the neighbours of a placed vertex b's value among the candidates of w.
+    index(b, w) gives the neighbours of a placed vertex b's value among the candidates of w. Where values are
+    positions, which two query vertices number differently, ``ids`` holds each query vertex's ids by position, and
+    distinctness is tested on those.
     """
 
-    def __init__(self, q: QueryGraph, order: tuple[int, ...], index: dict, first: Set, semantics: str = "hom", intersect: str = "hybrid_vec", cache: bool = True, failing_sets: bool = False, limit: int | None = None, check_edges: dict | None = None):
+    def __init__(self, q: QueryGraph, order: tuple[int, ...], index: dict, first: Set, semantics: str = "hom", intersect: str = "hybrid_vec", cache: bool = True, failing_sets: bool = False, limit: int | None = None, check_edges: dict | None = None, ids: list[np.ndarray] | None = None):
         self.q, self.order, self.index, self.first = q, order, index, first
         self.iso, self.cross = semantics == "iso", INTERSECT[intersect]
         self.cache, self.failing, self.limit = cache, failing_sets, limit
         self.back = [tuple(w for w in order[:i] if (w, v) in index) for i, v in enumerate(order)]
         self.check = check_edges or {}
+        self.ids = [x.tolist() for x in ids] if ids is not None and self.iso else None
         self.count = Counters([0] * q.n)
         self.memo: list[tuple | None] = [None] * q.n
         # a vertex and all it depends on, as bit masks over query vertices
@@ -189,9 +192,10 @@ class Enumerator:
         for x in found.tolist():
             if self.limit is not None and self.count.results >= self.limit:
                 return
-            if self.iso and x in used:
+            key = self.ids[v][x] if self.ids else x
+            if self.iso and key in used:
                 self.count.conflicts += 1
-                union |= self.ancestors[v] | self.ancestors[used[x]]
+                union |= self.ancestors[v] | self.ancestors[used[key]]
                 continue
             if any(not self.check[b, v](bound[b], x) for b in self.order[:i] if (b, v) in self.check):
                 self.count.empties += 1
@@ -205,11 +209,11 @@ class Enumerator:
                 yield tuple(bound)
                 continue
             if self.iso:
-                used[x] = v
+                used[key] = v
             before = self.count.results
             yield from self._extend(i + 1, bound, used)
             if self.iso:
-                del used[x]
+                del used[key]
             if self.count.results > before:
                 matched = True
             elif self.failing and not matched and not self.reason >> v & 1:

@@ -51,21 +51,14 @@ def build_index(q: QueryGraph, order: tuple[int, ...], edges: dict[int, tuple[np
 def enumerate_local(q: QueryGraph, order: tuple[int, ...], edges: dict, layout: str = "encoded", seeds: np.ndarray | None = None, **options) -> tuple[Enumerator, Iterator[tuple[int, ...]]]:
     """An enumerator over relations held in memory and its matches as vertex ids."""
     index, values = build_index(q, order, edges, layout)
-    encoded, semantics = layout == "encoded", options.pop("semantics", "hom")
+    encoded = layout == "encoded"
     first = values[order[0]]
     if seeds is not None:
         first = np.intersect1d(first, seeds)
-    shared = encoded and semantics == "iso"
-    if encoded:
-        first = np.searchsorted(values[order[0]], first)
-    if shared:  # positions of two vertices are equal for different ids: distinctness needs the ids
-        index, values_of = build_index(q, order, edges, "hash")[0], None
-        first = values[order[0]][first]
-        run = Enumerator(q, order, index, first, semantics, **options)
-        return run, run.run()
-    run = Enumerator(q, order, index, first, semantics, **options)
     if not encoded:
+        run = Enumerator(q, order, index, first, **options)
         return run, run.run()
+    run = Enumerator(q, order, index, np.searchsorted(values[order[0]], first), ids=values, **options)
     return run, (tuple(int(values[u][p]) for u, p in enumerate(m)) for m in run.run())
 
 
@@ -85,10 +78,26 @@ def shares(q: QueryGraph, cards: dict[int, int], cells: int, order: tuple[int, .
     return choice
 
 
-def cells(rels: RelationSet, plan: JoinPlan, semantics: str = "hom", n: int = 16, cards: dict[int, int] | None = None, **options) -> DataFrame:
+#: Bytes of relations that one cell may hold: 16 per tuple.
+CELL_BYTES, MOST_CELLS = 32 << 20, 64
+
+
+def cells_for(q: QueryGraph, cards: dict[int, int], order: tuple[int, ...]) -> int:
+    """The least number of cells whose average load is within CELL_BYTES; beyond MOST_CELLS take DataFrame steps."""
+    n = 16
+    while n < MOST_CELLS:
+        parts = shares(q, cards, n, order)
+        if 16 * sum(cards[e] / (parts[a] * parts[b]) for e, (a, b) in enumerate(q.edges)) <= CELL_BYTES:
+            break
+        n *= 2
+    return n
+
+
+def cells(rels: RelationSet, plan: JoinPlan, semantics: str = "hom", n: int | None = None, cards: dict[int, int] | None = None, **options) -> DataFrame:
     """Every tuple goes to the cells that agree with its hashes; a match lies in exactly one cell."""
-    q = rels.q
-    parts = shares(q, cards or rels.cards(), n, plan.order)
+    q, cards = rels.q, cards or rels.cards()
+    n = n or cells_for(q, cards, plan.order)
+    parts = shares(q, cards, n, plan.order)
     stride = np.concatenate([[1], np.cumprod(parts)[:-1]]).tolist()
     rows = None
     for e, (a, b) in enumerate(q.edges):
@@ -129,7 +138,8 @@ def seeds(rels: RelationSet, plan: JoinPlan, semantics: str = "hom", max_bytes:
     q, order, names = rels.q, plan.order, columns(rels.q)
     spark = rels.base.sparkSession
     edges = spark.sparkContext.broadcast(collect_relations(rels, max_bytes, cards))
-    values = spark.createDataFrame([(int(v),) for v in np.unique(np.concatenate([edges.value[e][0 if q.edges[e][0] == order[0] else 1] for e in q.incident(order[0])]))] or [], "v long")
+    first = min(q.incident(order[0]), key=lambda e: len(edges.value[e][0]))
+    values = spark.createDataFrame(pa.table({"v": np.unique(edges.value[first][0 if q.edges[first][0] == order[0] else 1])}))
 
     def work(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         mine = [b.column("v").to_numpy() for b in batches if b.num_rows]

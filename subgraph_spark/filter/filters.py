@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from subgraph_spark.filter import local
 from subgraph_spark.filter.reducer import reduce_star, reduce_tree
 from subgraph_spark.filter.relations import RelationSet, by_label
 from subgraph_spark.graph.model import DataGraph
@@ -25,24 +26,25 @@ def sizes(rels: RelationSet) -> tuple[int, ...]:
     return tuple(rels.candidates[u].count() if u in rels.candidates else -1 for u in range(rels.q.n))
 
 
-def relation_filter(q: QueryGraph, g: DataGraph, sweeps: int | str = 2, stars: bool = True, mode: str = "keyset") -> RelationSet:
-    """Filtered relations. sweeps: 0 for labels and trees only (with stars=False) up to ``"steady"``."""
-    key = (q, sweeps, stars, mode)
-    if key not in g.memo:
-        g.memo[key] = _filter(q, g, sweeps, stars, mode)
-    return g.memo[key]
+def relation_filter(q: QueryGraph, g: DataGraph, sweeps: int | str = 2, stars: bool = True, mode: str = "keyset", local_bytes: int = local.LOCAL_BYTES) -> RelationSet:
+    """Filtered relations. sweeps: 0 for labels and trees only (with stars=False) up to ``"steady"``.
 
-
-def _filter(q: QueryGraph, g: DataGraph, sweeps: int | str, stars: bool, mode: str) -> RelationSet:
+    The graph's statistics tell the label relations' size beforehand. Up to ``local_bytes`` they are reduced in
+    memory, in one job; beyond it by distributed reducers, whose key sets alone are stored. ``mode="chain"`` is
+    always distributed.
+    """
     rels = by_label(q, g)
     if sweeps == 0 and not stars:
         return rels
     cf = split(q)
+    along = [u for u in filtering_order(q, cf) if u in cf.core_vertices] if stars else []
+    counts = g.pair_counts()
+    if mode == "keyset" and 16 * sum(counts.get((q.labels[a], q.labels[b]), 0) for a, b in q.edges) <= local_bytes:
+        return local.reduce(rels, cf, along, sweeps)
     for tree in cf.trees:
         rels = reduce_tree(rels, tree)
     if not stars or sweeps == 0:
         return rels
-    along = [u for u in filtering_order(q, cf) if u in cf.core_vertices]
     done, before = 0, None
     while along and (sweeps == "steady" or done < sweeps):
         for u in along if done % 2 == 0 else along[::-1]:

@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from subgraph_spark.graph.model import DataGraph
+from subgraph_spark.query.core import split
 from subgraph_spark.query.pattern import QueryGraph
 
 
@@ -69,8 +70,13 @@ class RelationSet:
         return dict(self.sizes)
 
     def keys(self, u: int, intersect: bool = False) -> DataFrame:
-        """Candidates (v) of a vertex: projections of its relations, one of them or all of them."""
+        """Candidates (v) of a vertex: projections of its relations, one of them or all of them.
+
+        At the steady state a core vertex has the same projection in all its relations, and one is enough.
+        """
         out = None
+        if self.steady and u in split(self.q).core_vertices:
+            intersect = False
         for e in self.q.incident(u)[: None if intersect else 1]:
             part = self.relation(e, u).select(F.col("a").alias("v")).distinct()
             out = part if out is None else out.join(part, "v", "left_semi")

@@ -16,7 +16,7 @@ class DataGraph:
 
     vertices: DataFrame
     edges: DataFrame
-    #: Filtered relations of this graph by query and filter: their key sets are stored, so a later call reads them.
+    #: Statistics of the stored graph, filled on first use.
     memo: dict = field(default_factory=dict, compare=False, repr=False)
 
     @property
@@ -27,6 +27,12 @@ class DataGraph:
         """The same graph in the shared folder, so that no later step builds it again."""
         return DataGraph(cut(self.vertices), cut(self.edges))
 
+    def pair_counts(self) -> dict[tuple[int, int], int]:
+        """Edges by label pair, the statistics of the store: one row for each pair, counted once per graph."""
+        if "pairs" not in self.memo:
+            self.memo["pairs"] = {(r["la"], r["lb"]): r["n"] for r in self.edges.groupBy("la", "lb").agg(F.count("*").alias("n")).collect()}
+        return self.memo["pairs"]
+
     def relabel(self, sigma: int, seed: int = 1) -> DataGraph:
         """Labels from integer arithmetic that SQL engines agree on."""
         new = lambda v: F.expr(f"CAST((({v} * 48271 + {seed}) % 2147483647) % {sigma} AS INT)")

@@ -24,7 +24,7 @@ def ball(g: DataGraph, start: int, size: int) -> tuple[dict[int, int], set[tuple
         front &= held
     keys = spark.createDataFrame([(v,) for v in sorted(held)], "v long")
     e = g.edges.join(F.broadcast(keys.withColumnRenamed("v", "src")), "src", "left_semi").join(F.broadcast(keys.withColumnRenamed("v", "dst")), "dst", "left_semi")
-    rows = e.where("src < dst").limit(BALL_EDGES).collect()
+    rows = e.where("src < dst").orderBy("src", "dst").limit(BALL_EDGES).collect()
     labels = {r["src"]: r["la"] for r in rows} | {r["dst"]: r["lb"] for r in rows}
     return labels, {(r["src"], r["dst"]) for r in rows}
 

@@ -40,6 +40,7 @@ def graph(spark: SparkSession, sf_dir: str, name: str) -> DataGraph:
     key = (spark.sparkContext.applicationId, sf_dir, name)
     if key not in _graphs:
         _graphs[key] = build(spark, sf_dir, name).materialise()
+        _graphs[key].pair_counts()
     return _graphs[key]
 
 
