@@ -13,7 +13,7 @@ from functools import lru_cache
 import numpy as np
 import pyarrow as pa
 
-CHUNK = 2 << 20
+CHUNK = 1 << 19
 U64 = np.uint64
 MULTIPLIER = U64(0x9E3779B97F4A7C15 | 1)
 
