@@ -203,20 +203,25 @@ def compare(pairs: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFr
     return both.select("a", "b", "x", "y").mapInArrow(run, f"a {kind}, b {kind}, size long, linked boolean, diffs array<long>")
 
 
-def attach(rows: DataFrame, facts: DataFrame, spread: str, unit: int) -> DataFrame:
-    """Join facts, one row per pivot with its number of ``members``, to many rows per pivot.
+def heavy(compared: DataFrame, unit: int) -> DataFrame:
+    """(pivot, _parts): pivots of more than ``unit`` members, at most (all members) / unit of them."""
+    own = compared.groupBy(F.col("a").alias("pivot")).agg(F.count("*").alias("n")).where(F.col("n") > unit)
+    return own.select("pivot", F.ceil(F.col("n") / unit).cast("int").alias("_parts"))
 
-    A pivot of more than ``unit`` members is dealt over several keys by a hash of ``spread``, and its facts are
-    repeated for each. There are at most (all members) / unit such pivots, so their list is broadcast.
+
+def attach(rows: DataFrame, facts: DataFrame, hot: DataFrame, spread: str) -> DataFrame:
+    """Join facts, one row per pivot, to many rows per pivot.
+
+    A hot pivot is dealt over several keys by a hash of ``spread``, and its facts are repeated for each. The list
+    of hot ones is short by its definition and is broadcast.
     """
-    hot = facts.where(F.col("members") > unit).select("pivot", F.ceil(F.col("members") / unit).cast("int").alias("_parts"))
-    part = F.pmod(F.xxhash64(spread), F.coalesce("_parts", F.lit(1))).cast("int")
-    left = rows.join(F.broadcast(hot), "pivot", "left").withColumn("_part", part).drop("_parts")
-    right = facts.join(F.broadcast(hot), "pivot", "left").withColumn("_part", F.explode(F.sequence(F.lit(0), F.coalesce("_parts", F.lit(1)) - 1)))
-    return left.join(right.drop("_parts"), ["pivot", "_part"]).drop("_part")
+    parts = F.coalesce("_parts", F.lit(1))
+    left = rows.join(F.broadcast(hot), "pivot", "left").withColumn("_part", F.pmod(F.xxhash64(spread), parts).cast("int")).drop("_parts")
+    right = facts.join(F.broadcast(hot), "pivot", "left").withColumn("_part", F.explode(F.sequence(F.lit(0), parts - 1))).drop("_parts")
+    return left.join(right, ["pivot", "_part"]).drop("_part")
 
 
-def weights(compared: DataFrame, unit: int, percent: int = PERCENT) -> DataFrame:
+def weights(compared: DataFrame, hot: DataFrame, percent: int = PERCENT) -> DataFrame:
     """(pivot, k, p, d, w): members of each group, the pivot included, with differences from the group's reference.
 
     With p the reference's size, r shingles lacked and a added, members x and y without a common difference have
@@ -227,13 +232,13 @@ def weights(compared: DataFrame, unit: int, percent: int = PERCENT) -> DataFrame
     own = compared.groupBy(F.col("a").alias("pivot")).agg(F.count("*").alias("members"), F.max("size").alias("size"))
     rows = compared.select(F.col("a").alias("pivot"), F.col("b").alias("k"), "diffs")
     counts = rows.select("pivot", F.explode("diffs").alias("d")).groupBy("pivot", "d").agg(F.count("*").alias("c"))
-    usual = attach(counts.where("c > 1"), own, "d", unit).where("2 * c > members + 1")
+    usual = attach(counts.where("c > 1"), own, hot, "d").where("2 * c > members + 1")
     # each is held by most members, so there are at most twice as many as a member has differences on average
     usual = usual.groupBy("pivot").agg(F.collect_list("d").alias("usual"))
     none = F.array().cast("array<bigint>")
     facts = own.join(usual, "pivot", "left").withColumn("usual", F.coalesce("usual", none))
     all_ = rows.union(own.select("pivot", F.col("pivot").alias("k"), none.alias("diffs")))
-    moved = attach(all_, facts, "k", unit)
+    moved = attach(all_, facts, hot, "k")
     plus = F.size(F.filter("usual", lambda d: d.bitwiseAND(F.lit(1).cast("long")) == 1))
     p = F.col("size") + 2 * plus - F.size("usual")
     # a difference taken over is none any more; a member without it has the opposite one
@@ -336,15 +341,15 @@ def labels(reps: DataFrame, links: DataFrame) -> DataFrame:
     return reps.join(components(links), "k", "left").select("k", F.coalesce("root", "k").alias("root"))
 
 
-def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", matches: int = MATCHES, percent: int = PERCENT) -> DataFrame:
-    """Key, n_shingles, component_id and kept of every row."""
+def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", matches: int = MATCHES, percent: int = PERCENT, unique: bool = False) -> DataFrame:
+    """Key, n_shingles, component_id and kept of every row; ``unique`` says that keys are known not to repeat."""
     table = stored(sketch(docs, key, text))
     filled = table.where("n > 0 AND k IS NOT NULL")
-    if not filled.groupBy("k").count().where("count > 1").isEmpty():
+    if not unique and not filled.groupBy("k").count().where("count > 1").isEmpty():
         # ids do not tell rows apart: the rows are numbered, and written down so that the numbers stay
         discard(table)
         numbered = stored(docs.select(F.col(key).alias("_id"), F.col(text).alias("_text"), F.monotonically_increasing_id().alias("_row")))
-        of_row = classes(numbered.select("_row", F.when(F.col("_id").isNotNull(), F.col("_text")).alias("_text")), "_row", "_text", matches, percent)
+        of_row = classes(numbered.select("_row", F.when(F.col("_id").isNotNull(), F.col("_text")).alias("_text")), "_row", "_text", matches, percent, True)
         sizes = sketch(numbered.where("_id IS NULL"), "_row", "_text").select(F.col("k").alias("_row"), "n")
         of_row = of_row.join(numbered.select("_row", "_id"), "_row").join(sizes, "_row", "left")
         least = of_row.groupBy("component_id").agg(F.min("_id").alias("c"))
@@ -362,25 +367,25 @@ def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", matches: i
     # everyone against its pivot, then against the member of its group with the least weight
     compared = stored(compare(pivots(held), sets, percent))
     unit = max(64, compared.count() // (4 * shuffle_width(docs.sparkSession)))
-    group = stored(weights(compared, unit, percent))
-    facts = group.groupBy("pivot").agg(F.count("*").alias("members"), F.min(F.struct("w", "k")).getField("k").alias("a"))
-    again = attach(group.select("pivot", F.col("k").alias("b")), facts.where("a <> pivot"), "b", unit).where("a <> b").select("a", "b")
+    hot = stored(heavy(compared, unit), 1)
+    group = stored(weights(compared, hot, percent))
+    facts = group.groupBy("pivot").agg(F.min(F.struct("w", "k")).getField("k").alias("a"))
+    again = attach(group.select("pivot", F.col("k").alias("b")), facts.where("a <> pivot"), hot, "b").where("a <> b").select("a", "b")
     links = stored(compared.where("linked").select("a", "b").union(confirm(again, sets, percent)), files)
     root = stored(labels(suspects, links), files)
 
     # those not in their centre's component may be a cluster of their own: they choose pivots among themselves
     members = group.join(root, "k")
-    facts = members.groupBy("pivot").agg(F.count("*").alias("members"), F.min(F.struct("w", "k", "root")).alias("m"))
-    facts = facts.select("pivot", "members", F.col("m.root").alias("of_centre"))
-    left = attach(members.select("pivot", "k", "root"), facts, "k", unit).where("root <> of_centre").select("k").distinct()
+    facts = members.groupBy("pivot").agg(F.min(F.struct("w", "k", "root")).getField("root").alias("of_centre"))
+    left = attach(members.select("pivot", "k", "root"), facts, hot, "k").where("root <> of_centre").select("k").distinct()
     more = stored(links.union(confirm(pivots(held.join(left, "k", "left_semi")), sets, percent)), files)
     was, root = root, stored(labels(suspects, more), files)
     discard(links, was)
 
     # within a group: a shared difference
     members = group.join(root, "k")
-    facts = members.groupBy("pivot").agg(F.count("*").alias("members"), F.min("w").alias("least"), F.min("root").alias("lo"), F.max("root").alias("hi"))
-    told = shared_differences(attach(members, facts.where("lo <> hi"), "k", unit), percent)
+    facts = members.groupBy("pivot").agg(F.min("w").alias("least"), F.min("root").alias("lo"), F.max("root").alias("hi"))
+    told = shared_differences(attach(members, facts.where("lo <> hi"), hot, "k"), percent)
     mixed = told.groupBy("pivot", "d").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.max("far").alias("far")).where("lo <> hi AND far")
     told = stored(told.join(mixed.select("pivot", "d"), ["pivot", "d"], "left_semi"))
     same = (F.col("x.pivot") == F.col("y.pivot")) & (F.col("x.d") == F.col("y.d")) & (F.col("x.root") != F.col("y.root"))
@@ -400,7 +405,7 @@ def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", matches: i
     tried = collide(inner.union(outer).distinct(), reps, matches)
     links = stored(more.union(confirm(tried, sets, percent)), files)
     was, root = root, stored(labels(suspects, links), files)
-    discard(held, sets, compared, group, told, more, links, was)
+    discard(held, sets, compared, hot, group, told, more, links, was)
 
     of_class = groups.join(root, "k", "left").select("digest", F.coalesce("root", "k").alias("root"))
     out = table.withColumn("digest", F.when(F.col("n") > 0, F.col("digest"))).join(of_class, "digest", "left")
