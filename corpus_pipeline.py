@@ -31,12 +31,12 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     ship(spark)
     named = docs.where(F.col("doc_id").isNotNull())
     if named.groupBy("doc_id").count().where("count > 1").isEmpty():
-        best = near_dedup.classes(named).where("kept").select("doc_id")
+        best = near_dedup.classes(named, unique=True).where("kept").select("doc_id")
         kept = named.join(best, "doc_id", "left_semi")
     else:
         # ids do not tell rows apart: the rows are numbered, and written down so that the numbers stay
         numbered = cut(named.withColumn("_row", F.monotonically_increasing_id()))
-        of_row = near_dedup.classes(numbered, "_row").join(numbered.select("_row", "doc_id"), "_row")
+        of_row = near_dedup.classes(numbered, "_row", unique=True).join(numbered.select("_row", "doc_id"), "_row")
         best = of_row.groupBy("component_id").agg(F.min(F.struct("doc_id", "_row")).alias("m")).select("m._row")
         kept = numbered.join(best, "_row", "left_semi")
     return kept.select(docs.columns).unionByName(docs.where(F.col("doc_id").isNull()))
