@@ -17,6 +17,17 @@ def lists(rels: RelationSet, b: int, w: int) -> DataFrame:
     return step_relation(rels, b, w).groupBy(name(b)).agg(F.sort_array(F.collect_list(name(w))).alias(f"_l{b}"))
 
 
+#: Neighbours that one array may hold; with longer lists take the stepwise join.
+LONGEST = 1 << 18
+
+
+def longest(rels: RelationSet) -> int:
+    """The longest neighbour list of any relation in either direction."""
+    rows = rels.long()
+    both = rows.select("eid", F.col("a").alias("v"), F.lit(0).alias("side")).union(rows.select("eid", "b", F.lit(1)))
+    return both.groupBy("eid", "v", "side").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+
+
 def candidates(prefix: DataFrame, w: int, back: tuple[int, ...], rels: RelationSet) -> DataFrame:
     """prefix with _c, the intersection of all lists."""
     for b in back:

@@ -8,7 +8,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from subgraph_spark.exec import arrays, blocks, local, stepwise
+from subgraph_spark.exec import arrays, blocks, bushy, local, stepwise
 from subgraph_spark.exec.common import columns, empty, name
 from subgraph_spark.filter.filters import relation_filter
 from subgraph_spark.filter.relations import RelationSet, by_label
@@ -23,7 +23,7 @@ PROFILES = {
     "small": {"intersect": "blocks", "cache": True, "failing_sets": False, "layout": "encoded"},
     "large": {"intersect": "hybrid_vec", "cache": True, "failing_sets": True, "layout": "encoded"},
 }
-PHYSICAL = ("stepwise", "arrays", "blocks", "cells", "seeds")
+PHYSICAL = ("stepwise", "arrays", "blocks", "cells", "seeds", "bushy")
 
 
 @dataclass(frozen=True)
@@ -54,7 +54,10 @@ def enumerate_(p: Prepared, physical: str = "stepwise", semantics: str = "hom",
     if physical == "stepwise":
         out = stepwise.run(p.rels, p.plan, semantics, options.get("cache", False), options.get("proposer", "row"))
     elif physical == "arrays":
-        out = arrays.run(p.rels, p.plan, semantics)
+        by = arrays if arrays.longest(p.rels) <= arrays.LONGEST else stepwise
+        out = by.run(p.rels, p.plan, semantics)
+    elif physical == "bushy":
+        out = bushy.run(p.rels, p.cards, semantics)
     elif physical == "blocks":
         out = blocks.run(p.rels, p.plan, semantics)
     elif physical == "cells":

@@ -55,7 +55,7 @@ def overall(g: DataGraph, graph: str, queries: dict[str, QueryGraph], semantics:
 
 
 def filters(g: DataGraph, graph: str, queries: dict[str, QueryGraph]) -> list[tuple]:
-    """Average relation cardinality of each filter."""
+    """Relation sizes, summed over the query's edges, of each filter."""
     rows = []
     for label, q in queries.items():
         for technique, f in FILTERS.items():
@@ -64,6 +64,11 @@ def filters(g: DataGraph, graph: str, queries: dict[str, QueryGraph]) -> list[tu
     return rows
 
 
+def average_cardinalities(g: DataGraph, graph: str, queries: dict[str, QueryGraph]) -> list[tuple]:
+    """(graph, query, technique, average): tuples per relation after each filter."""
+    return [(graph, label, t, round(measures.average_cardinality(f(q, g)), 6)) for label, q in queries.items() for t, f in FILTERS.items()]
+
+
 def plan_effects(g: DataGraph, graph: str, queries: dict[str, QueryGraph], semantics: str = "hom", limit: int | None = None, failing: bool = False) -> list[tuple]:
     """Four orders with caching (or failing sets) off and on: intermediates, results, intersections, failures."""
     rows = []
@@ -95,6 +100,23 @@ def layouts(g: DataGraph, graph: str, queries: dict[str, QueryGraph]) -> list[tu
     return rows
 
 
+def speedups(rows: list[tuple]) -> list[tuple]:
+    """(graph, query, technique, speed-up) of layout rows over plain trie with merge."""
+    base = {(r[0], r[1]): r[4] for r in rows if r[2] == "trie/merge"}
+    return [(r[0], r[1], r[2], measures.speedup(base[r[0], r[1]], r[4])) for r in rows]
+
+
+def large(g: DataGraph, graph: str, n: int, dense: bool, count: int = 2, limit: int = LARGE_LIMIT, seconds: float = LARGE_SECONDS, semantics: str = "iso") -> list[tuple]:
+    """Sampled queries under both limits: (query, vertices, edges, results, status)."""
+    from subgraph_spark.query.sampler import query_set
+
+    rows = []
+    for k, (q, _) in enumerate(query_set(g, n, dense, count)):
+        found = measures.counted(lambda q=q: match(q, g, semantics, profile="large", limit=limit, physical="seeds"), seconds)
+        rows.append((f"{graph}:{n}:{'dense' if dense else 'sparse'}:{k}", q.n, len(q.edges), found["rows"], found["status"]))
+    return rows
+
+
 def sweeps(g: DataGraph, graph: str, queries: dict[str, QueryGraph]) -> list[tuple]:
     """Relation sizes after 0, 1, 2 and all sweeps."""
     rows = []
@@ -113,7 +135,7 @@ def equivalence(g: DataGraph, graph: str, queries: dict[str, QueryGraph]) -> lis
         left = candidates.pruned_relations(q, g, "steady")
         right = relation_filter(q, g, "steady")
         order = density.plan(q, right.cards()).order
-        rows.append(_row(graph, label, "exploration=join", "steps", began, sum(measures.compare_steps(q, left, right, order))))
+        rows.append(_row(graph, label, "exploration=join", "steps", began, sum(measures.compare_steps(q, g, left, right, order))))
     return rows
 
 
@@ -125,7 +147,7 @@ def size_sweep(g: DataGraph, graph: str, sizes: tuple[int, ...] = (4, 8, 16), co
     for n in sizes:
         for k, (q, _) in enumerate(query_set(g, n, dense, count)):
             p_rels = relation_filter(q, g)
-            for technique, plan in {"holistic": density.plan(q, p_rels.cards()), "sampled": orders.plan_sampled(q, g)}.items():
+            for technique, plan in {"holistic": density.plan(q, p_rels.cards()), "sampled": orders.plan_sampled(q, g, 2)}.items():
                 began = time.perf_counter()
                 p = Prepared(q, p_rels, p_rels.cards(), plan)
                 rows.append(_row(graph, f"{n}:{k}", technique, "query", began, enumerate_(p, "seeds", "iso", limit, "large").count()))

@@ -6,14 +6,15 @@ import time
 from collections.abc import Callable
 from itertools import product
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from subgraph_spark.exec import stepwise
-from subgraph_spark.exec.common import name
+from subgraph_spark.exec.common import keep_distinct, name
 from subgraph_spark.exec.kernels import Counters
 from subgraph_spark.exec.local import collect_relations, enumerate_local
 from subgraph_spark.filter.relations import RelationSet
+from subgraph_spark.graph.model import DataGraph
 from subgraph_spark.layout.encode import encode, relation_bytes
 from subgraph_spark.plan.density import JoinPlan, make_plan
 from subgraph_spark.query.core import split
@@ -47,6 +48,28 @@ def timed(run: Callable[[], DataFrame], limit_s: float | None = None) -> dict:
     return {"ms": 1000 * (time.perf_counter() - began), "status": status}
 
 
+def counted(run: Callable[[], DataFrame], limit_s: float) -> dict:
+    """Rows of a frame and its status; beyond the time limit its jobs are cancelled and the run counts as unsolved."""
+    import threading
+
+    began, status, rows = time.perf_counter(), "ok", -1
+    sc = SparkSession.getActiveSession().sparkContext
+    sc.setJobGroup(f"counted-{time.time_ns()}", "counted run", True)
+    group = sc.getLocalProperty("spark.jobGroup.id")
+    timer = threading.Timer(limit_s, lambda: sc.cancelJobGroup(group))
+    timer.start()
+    try:
+        rows = run().count()
+    except Exception:
+        if time.perf_counter() - began < limit_s:
+            raise
+        status = "time limit"
+    finally:
+        timer.cancel()
+        sc.setLocalProperty("spark.jobGroup.id", None)
+    return {"rows": rows, "ms": 1000 * (time.perf_counter() - began), "status": status}
+
+
 def stage_times(q: QueryGraph, g, semantics: str = "hom", physical: str = "stepwise") -> dict[str, float]:
     """Milliseconds of filtering, ordering, encoding and enumeration; preprocessing is the first three."""
     from subgraph_spark.exec.match import Prepared, enumerate_
@@ -232,13 +255,33 @@ def unsolved(report: DataFrame) -> DataFrame:
     return report.groupBy("graph", "technique").agg(F.count_if(F.col("status") != "ok").alias("unsolved"))
 
 
-def compare_steps(q: QueryGraph, exploration: RelationSet, join: RelationSet, order: tuple[int, ...]) -> list[int]:
+def explore_frames(q: QueryGraph, g: DataGraph, candidates: RelationSet, plan: JoinPlan, semantics: str = "hom") -> list[DataFrame]:
+    """Prefixes of 2.. vertices by exploration: each placed vertex is extended along the graph's own edges to
+    neighbours that are candidates, and edges back to other placed vertices are looked up in the graph."""
+    order, allowed, frames = plan.order, {u: candidates.keys(u, intersect=True) for u in range(q.n)}, []
+
+    def links(b: int, w: int) -> DataFrame:
+        of = g.edges.where((F.col("la") == q.labels[b]) & (F.col("lb") == q.labels[w]))
+        return of.select(F.col("src").alias(name(b)), F.col("dst").alias(name(w)))
+
+    prefix = allowed[order[0]].withColumnRenamed("v", name(order[0]))
+    for i in range(1, q.n):
+        w, (first, *rest) = order[i], plan.backward[i]
+        prefix = prefix.join(links(first, w), name(first)).join(allowed[w].withColumnRenamed("v", name(w)), name(w), "left_semi")
+        for b in rest:
+            prefix = prefix.join(links(b, w), [name(b), name(w)], "left_semi")
+        prefix = cut(keep_distinct(prefix, q, w, list(order[:i]), semantics))
+        frames.append(prefix)
+    return frames
+
+
+def compare_steps(q: QueryGraph, g: DataGraph, exploration: RelationSet, join: RelationSet, order: tuple[int, ...]) -> list[int]:
     """Rows that differ at each step between exploring candidate sets and joining relations; all 0 where the input agrees.
 
     Exploration extends by neighbours in the graph that are candidates; the join by its relations.
     """
     plan, out = make_plan(q, order), []
-    left, right = step_frames(exploration, plan), step_frames(join, plan)
+    left, right = explore_frames(q, g, exploration, plan), step_frames(join, plan)
     for x, y in zip(left, right, strict=True):
         cols = sorted(x.columns)
         x, y = x.select(*cols), y.select(*cols)

@@ -8,24 +8,26 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from subgraph_spark.baselines import candidates, orders, systems
+from subgraph_spark import matrix
 from subgraph_spark.exec import arrays
 from subgraph_spark.exec.match import count, match, prepare, run
 from subgraph_spark.filter.filters import relation_filter, trees_only
 from subgraph_spark.filter.relations import by_label
 from subgraph_spark.graph import helpers
-from subgraph_spark.graph.builders import GRAPHS, build, graph_sql
+from subgraph_spark.graph.builders import GRAPHS, build
 from subgraph_spark.graph.model import DataGraph
 from subgraph_spark.graph.sources import table
 from subgraph_spark.layout import encode as layout
-from subgraph_spark.measure import experiments, measures
+from subgraph_spark.measure import measures
 from subgraph_spark.ops import relational
-from subgraph_spark.plan import controls, density
+from subgraph_spark.plan import density
 from subgraph_spark.query.catalogue import EDGES, pattern
 from subgraph_spark.query.core import split
-from subgraph_spark.query.nuclei import walk
 from subgraph_spark.query.pattern import QueryGraph, automorphisms, stats
 from subgraph_spark.sql.compile import compile_pattern
 from subgraph_spark.streaming import edges as streaming
+from subgraph_spark.workload_sql import cards_sql as cards_tail
+from subgraph_spark.workload_sql import count_sql, filter_sql, graph_sql, match_sql, prune_sql, staged_sql, with_graph
 
 Query = Callable[[SparkSession, str], DataFrame]
 TRIANGLE, TAILED, SQUARE = pattern("triangle"), pattern("tailed_triangle"), pattern("square")
@@ -44,101 +46,6 @@ def graph(spark: SparkSession, sf_dir: str, name: str) -> DataGraph:
     return _graphs[key]
 
 
-def with_graph(name: str, sql: str) -> str:
-    return f"WITH {graph_sql(name)}\n{sql}"
-
-
-# ---- SQL of the filters: candidate sets as a chain of CTEs
-
-
-class _Sets:
-    """Candidate sets by vertex as CTE names; None while a vertex is restricted by its label alone."""
-
-    def __init__(self, q: QueryGraph):
-        self.q, self.at, self.ctes = q, {}, []
-
-    def meet(self, u: int, others: list[int], keep: bool = False) -> None:
-        q = self.q
-        parts = []
-        for w in others:
-            sub = f"SELECT src AS v FROM edges WHERE la = {q.labels[u]} AND lb = {q.labels[w]}"
-            if w in self.at:
-                sub += f" AND dst IN (SELECT v FROM {self.at[w]})"
-            if u in self.at:
-                sub += f" AND src IN (SELECT v FROM {self.at[u]})"
-            parts.append(sub)
-        if keep:
-            parts.append(f"SELECT v FROM {self.at[u]}")
-        name = f"c{u}_{len(self.ctes)}"
-        self.ctes.append(f"{name} AS MATERIALIZED ({' INTERSECT '.join(parts)})")
-        self.at[u] = name
-
-    def relations(self) -> str:
-        rows = []
-        for e, (a, b) in enumerate(self.q.edges):
-            s = f"SELECT {e} AS eid, src AS a, dst AS b FROM edges WHERE la = {self.q.labels[a]} AND lb = {self.q.labels[b]}"
-            s += f" AND src IN (SELECT v FROM {self.at[a]})" if a in self.at else ""
-            s += f" AND dst IN (SELECT v FROM {self.at[b]})" if b in self.at else ""
-            rows.append(s)
-        return "rels AS (" + " UNION ALL ".join(rows) + ")"
-
-    def sql(self, name: str, tail: str) -> str:
-        ctes = ",\n".join([graph_sql(name), *self.ctes, self.relations()])
-        return f"WITH {ctes}\n{tail}"
-
-
-def filter_sql(q: QueryGraph, graph_name: str, sweeps: int, tail: str, trees: bool = True) -> str:
-    """The relation filter unrolled: tree reducers, then stars along the order and back."""
-    from subgraph_spark.filter.filters import filtering_order
-
-    s, cf = _Sets(q), split(q)
-    for t in cf.trees if trees else ():
-        children: dict[int, list[int]] = {}
-        for p, c in t.edges:
-            children.setdefault(p, []).append(c)
-        if len(t.edges) == 1:
-            continue
-        for p in [t.root, *(c for _, c in t.edges)][::-1]:
-            if p in children:
-                s.meet(p, children[p])
-        for p, c in t.edges:
-            s.meet(c, [p, *children.get(c, [])])
-    along = [u for u in filtering_order(q, cf) if u in cf.core_vertices]
-    for k in range(sweeps):
-        for u in along if k % 2 == 0 else along[::-1]:
-            s.meet(u, sorted(q.adjacent[u]))
-    return s.sql(graph_name, tail)
-
-
-def prune_sql(q: QueryGraph, graph_name: str, rounds: int, tail: str) -> str:
-    s = _Sets(q)
-    for u in range(q.n):
-        s.ctes.append(f"l{u} AS (SELECT v FROM vertices WHERE label = {q.labels[u]})")
-        s.at[u] = f"l{u}"
-    order = [v for v, _ in candidates.spanning_tree(q)]
-    for k in range(rounds):
-        seq = order if k % 2 == 0 else order[::-1]
-        for i, u in enumerate(seq):
-            if earlier := [w for w in sorted(q.adjacent[u]) if w in seq[:i]]:
-                s.meet(u, earlier, keep=True)
-    return s.sql(graph_name, tail)
-
-
-CARDS = "SELECT n.eid, count(rels.eid)::BIGINT AS tuples FROM (SELECT unnest(range({m}))::INT AS eid) n LEFT JOIN rels ON rels.eid = n.eid GROUP BY n.eid"
-
-
-def cards_tail(q: QueryGraph) -> str:
-    return CARDS.format(m=len(q.edges))
-
-
-def match_sql(q: QueryGraph, graph_name: str, semantics: str = "hom") -> str:
-    return with_graph(graph_name, compile_pattern(q, "edges", semantics))
-
-
-def count_sql(q: QueryGraph, graph_name: str, semantics: str = "hom") -> str:
-    return with_graph(graph_name, compile_pattern(q, "edges", semantics, "count(*)::BIGINT AS n"))
-
-
 # ---- driver-made values as frames
 
 
@@ -146,30 +53,6 @@ def _frame(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
     return spark.createDataFrame(rows, schema)
 
 
-def plan_orders(spark: SparkSession, _: str) -> DataFrame:
-    """(pattern, order, utility, core_len) of the density plan without sizes."""
-    rows = []
-    for name in EDGES:
-        p = density.plan(pattern(name))
-        rows.append((name, ",".join(map(str, p.order)), p.utility, p.core_len))
-    return _frame(spark, rows, "pattern string, vertices string, utility long, core_len long")
-
-
-def plan_gap(spark: SparkSession, _: str) -> DataFrame:
-    """(pattern, utility, best): the density plan against the exhaustive maximiser."""
-    rows = []
-    for name in EDGES:
-        if pattern(name).n <= 6:
-            rows.append((name, density.plan(pattern(name)).utility, controls.exhaustive_utility(pattern(name)).utility))
-    return _frame(spark, rows, "pattern string, utility long, best long")
-
-
-def nuclei_rows(spark: SparkSession, _: str) -> DataFrame:
-    """(pattern, r, s, k, vertices) of every node of the density trees."""
-    rows = [(name, x.r, x.s, x.k, ",".join(map(str, sorted(x.vertices)))) for name in EDGES for x in walk([density.build_tree(pattern(name))])]
-    return _frame(spark, rows, "pattern string, r int, s int, k int, vertices string")
-
-
 def core_rows(spark: SparkSession, _: str) -> DataFrame:
     rows = [(n, ",".join(map(str, sorted(split(pattern(n)).core_vertices))), len(split(pattern(n)).trees), automorphisms(QueryGraph.of((0,) * pattern(n).n, pattern(n).edges)), stats(pattern(n))["diameter"]) for n in EDGES]
     return _frame(spark, rows, "pattern string, core string, trees long, automorphisms long, diameter long")
@@ -253,29 +136,6 @@ def _asof(spark: SparkSession, sf_dir: str) -> DataFrame:
     return relational.asof_join(left, best, "user_id", "ts", "previous").select("event_id", "previous")
 
 
-def _sampled_large(name: str, n: int, dense: bool, semantics: str = "iso", limit: int = 100_000) -> Query:
-    def run_(spark: SparkSession, sf_dir: str) -> DataFrame:
-        """(query, vertices, edges, results): a sampled large query has at least its own match."""
-        from subgraph_spark.query.sampler import query_set
-
-        g = graph(spark, sf_dir, name)
-        rows = []
-        for k, (q, _) in enumerate(query_set(g, n, dense, 2)):
-            found = match(q, g, semantics, profile="large", limit=limit, physical="seeds")
-            rows.append((f"{name}:{n}:{k}", q.n, len(q.edges), found.count()))
-        return _frame(spark, rows, "query string, vertices long, edges long, results long")
-
-    return run_
-
-
-def _experiment(f: Callable[[DataGraph], list[tuple]], name: str) -> Query:
-    def run_(spark: SparkSession, sf_dir: str) -> DataFrame:
-        rows = f(graph(spark, sf_dir, name))
-        return _frame(spark, [(r[0], r[1], r[2], r[3], r[5]) for r in rows], "graph string, query string, technique string, stage string, rows long")
-
-    return run_
-
-
 def queries() -> dict[str, Query]:
     out: dict[str, Query] = {}
     for name in GRAPHS:
@@ -300,7 +160,6 @@ def queries() -> dict[str, Query]:
     for name in ISO:
         out[f"match_iso_{name}"] = _on("social4", lambda g, q=pattern(name): match(q, g, "iso"))
     out["match_iso_square_repeated_labels"] = _on("social4", lambda g: match(pattern("square", labels=(0, 1, 0, 1)), g, "iso"))
-    out["match_hom_web_like_clique4"] = _on("web_like", lambda g: match(pattern("clique4"), g))
     out["match_hom_trade_customer_part_supplier"] = _on("trade", lambda g: match(QueryGraph.of((0, 1, 2), TRIANGLE.edges), g))
     out["match_hom_trade_own_nation"] = _on("trade", lambda g: match(QueryGraph.of((0, 2, 3), TRIANGLE.edges), g))
     out["match_hom_activity_triangle_empty"] = _on("activity", lambda g: match(TRIANGLE, g))
@@ -358,20 +217,8 @@ def queries() -> dict[str, Query]:
     out["stream_two_hop_batch"] = _two_hop
     out["stream_match_delta"] = _delta
     out["plan_core_forest"] = core_rows
-    out["plan_density_orders"] = plan_orders
-    out["plan_utility_gap"] = plan_gap
-    out["plan_nuclei"] = nuclei_rows
     out["plan_semijoin_counts"] = complexity_rows
-    out["large_coauthor15_8_dense"] = _sampled_large("coauthor15", 8, True)
-    out["large_social25_8_sparse"] = _sampled_large("social25", 8, False)
-    small = lambda *names: experiments.small_queries(names)
-    out["experiment_overall_social4"] = _experiment(lambda g: experiments.overall(g, "social4", small("triangle", "path4")), "social4")
-    out["experiment_filters_social25"] = _experiment(lambda g: experiments.filters(g, "social25", small("triangle", "square")), "social25")
-    out["experiment_plans_social4"] = _experiment(lambda g: experiments.plan_effects(g, "social4", small("house")), "social4")
-    out["experiment_layouts_social4"] = _experiment(lambda g: experiments.layouts(g, "social4", small("diamond")), "social4")
-    out["experiment_sweeps_social4"] = _experiment(lambda g: experiments.sweeps(g, "social4", small("triangle")), "social4")
-    out["experiment_equivalence_social4"] = _experiment(lambda g: experiments.equivalence(g, "social4", small("tailed_triangle")), "social4")
-    out["experiment_failing_sets_coauthor15"] = _experiment(lambda g: experiments.plan_effects(g, "coauthor15", {"bowtie": QueryGraph.of((1, 2, 3, 2, 1), pattern("bowtie").edges)}, "iso", 100_000, True), "coauthor15")
+    out |= matrix.queries()
     return out
 
 
@@ -400,9 +247,8 @@ def oracle_sql() -> dict[str, str]:
         out[f"match_iso_{name}"] = match_sql(pattern(name), "social4", "iso")
     repeated = pattern("square", labels=(0, 1, 0, 1))
     out["match_iso_square_repeated_labels"] = match_sql(repeated, "social4", "iso")
-    out["match_hom_web_like_clique4"] = match_sql(pattern("clique4"), "web_like")
-    out["match_hom_trade_customer_part_supplier"] = match_sql(QueryGraph.of((0, 1, 2), TRIANGLE.edges), "trade")
-    out["match_hom_trade_own_nation"] = match_sql(QueryGraph.of((0, 2, 3), TRIANGLE.edges), "trade")
+    out["match_hom_trade_customer_part_supplier"] = staged_sql(QueryGraph.of((0, 1, 2), TRIANGLE.edges), "trade")
+    out["match_hom_trade_own_nation"] = staged_sql(QueryGraph.of((0, 2, 3), TRIANGLE.edges), "trade")
     out["match_hom_activity_triangle_empty"] = match_sql(TRIANGLE, "activity")
     out["match_hom_dialogue_path"] = match_sql(QueryGraph.of((0, 1, 0), [(0, 1), (1, 2)]), "dialogue")
     out["match_hom_site_star"] = match_sql(QueryGraph.of((1, 0, 0), [(0, 1), (0, 2)]), "site", "iso")
@@ -484,5 +330,6 @@ SELECT l.event_id, r.previous FROM (SELECT * FROM events WHERE event_type = 'cli
     out["stream_match_delta"] = with_graph("activity", "SELECT a.src AS u0, a.dst AS u1, b.dst AS u2 FROM edges a JOIN edges b ON a.dst = b.src WHERE a.la = 0 AND a.lb = 1 AND b.lb = 0 AND ((a.src + a.dst) % 10 = 0 OR (b.src + b.dst) % 10 = 0)")
     out["plan_core_forest"] = CORE_SQL
     out["plan_semijoin_counts"] = COMPLEXITY_SQL
+    out |= matrix.oracle_sql()
     return out
 

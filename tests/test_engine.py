@@ -79,7 +79,7 @@ def test_exploration_and_join_agree_step_by_step(tiny):
     _, _, g = tiny
     q = pattern("square")
     left, right = candidates.pruned_relations(q, g, "steady"), relation_filter(q, g, "steady")
-    assert sum(measures.compare_steps(q, left, right, (0, 1, 2, 3))) == 0
+    assert sum(measures.compare_steps(q, g, left, right, (0, 1, 2, 3))) == 0
 
 
 def test_counts_without_expansion(tiny):
