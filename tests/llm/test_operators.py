@@ -369,10 +369,23 @@ def test_secret_base_spans_equal_plain_python(spark, texts, odd):
 
 
 def test_markov_models_tell_random_from_ordinary():
-    table = secret_scan.train(secret_scan.samples())
-    fresh = secret_scan.samples(seed=77, size=500)
-    hits = [(secret_scan.mean_ratio(t, table) >= secret_scan.THRESHOLD) == random_ for t, random_ in fresh if len(t) >= 20]
-    assert sum(hits) >= 0.97 * len(hits)
+    model = secret_scan.fit_words()
+    for digit, least in ((True, model.with_digit), (False, model.without)):
+        fresh = [x for x in secret_scan.samples(seed=77, size=1500) if len(x[0]) >= 16 and any(c.isdigit() for c in x[0]) == digit]
+        hits = [(secret_scan.mean_ratio(t, model.table) > least) == random_ for t, random_ in fresh]
+        assert len(fresh) > 100 and sum(hits) >= 0.97 * len(hits)
+
+
+def test_all_secret_spans_equal_plain_python(spark, texts, odd):
+    key = "9xK2mQ7pLz4RtY8wBv3N"
+    made = [f"a {key} b", "x" * 66 + key, "see https/example/path_of_words/readme", key + "0123456789abcdef" * 2 + key, "QwZrTpLkVxNbHgJdSmYcFq", "internationalisation-of-names"]
+    docs = spark.createDataFrame([*((int(k), t) for k, t in texts.items()), *((-1 - i, t) for i, t in enumerate(made))], "doc_id long, text string")
+    model = secret_scan.fit(docs)
+    got = by_id(secret_scan.scan(docs, model=model))
+    for k, t in [*texts.items(), *((-1 - i, t) for i, t in enumerate(made))]:
+        assert got[k]["spans"] == ",".join(f"{kind}:{s}:{e}" for s, _, e, kind in secret_scan.reference_spans(t, model))
+    assert "markov" in got[-1]["spans"] and "markov" in got[-2]["spans"] and "markov" in got[-5]["spans"]
+    assert "markov" not in got[-3]["spans"] + got[-6]["spans"]
 
 
 def test_redaction(spark, odd):
