@@ -37,7 +37,7 @@ def _folder(path: str):
     return found.getFileSystem(sc._jsc.hadoopConfiguration()), found
 
 
-def stored(df: DataFrame, files: int | None = None) -> DataFrame:
+def stored(df: DataFrame, files: int | None = None, codec: str | None = None) -> DataFrame:
     """Write a frame as a table in the shared folder and read it again: lineage is cut and columns can be pruned.
 
     Unlike a checkpoint the table is compressed, and ``discard`` frees it as soon as nothing needs it. ``files``
@@ -45,7 +45,7 @@ def stored(df: DataFrame, files: int | None = None) -> DataFrame:
     """
     df = df if files is None else df.repartition(files)
     path = f"{checkpoint_root(df.sparkSession)}/stored-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    (df.write if codec is None else df.write.option("compression", codec)).parquet(path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out._stored_at = path
     return out
