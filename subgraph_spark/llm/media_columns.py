@@ -1,11 +1,11 @@
 """Media columns: interleaved document sequences with payloads resolved by digest.
 
 HTML is parsed into an ordered array of structs, text runs and media references in reading order; a
-reference carries the digest of its payload and its caption (figcaption, else alt text). Payloads are stored
-once per digest as 8-bit grey images (binary PGM, 64 samples a row); a digest join resolves references, so a
-sequence keeps its positions and captions whatever the payload table holds.
-
-Joins are on digests with one row per digest on the payload side, and only features travel to the sequences.
+reference carries the digest of its payload and its caption (figcaption, else alt text). Payloads are written to
+the shared folder as 8-bit grey images (binary PGM, 64 samples a row), each digest once per chunk of texts, by the
+tasks that read the texts, so that no payload crosses the network; what is said of them comes from the bytes read
+back. A digest join resolves references, so a sequence keeps its positions and captions whatever the payload table
+holds. Joins are on digests with one row per digest on the payload side, and only features travel.
 
 Defined results: null HTML gives an empty sequence; a reference whose digest is unknown stays with null
 features; equal payloads share one stored form; a null text is an empty payload of 64 zero bytes.
@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from subgraph_spark.llm import textbuf
-from subgraph_spark.session import cut
+from subgraph_spark.session import stored
 
 WIDTH = 64
 SCHEME = "media:sha256:"
@@ -137,21 +137,24 @@ def feature(payload: bytes) -> str:
 
 
 def store(payloads: DataFrame, text: str = "text") -> DataFrame:
-    """digest, n_bytes and media, one row per distinct text; reliable storage, read back by later steps."""
+    """digest, n_bytes and media as a written table; a digest may stand in it once for each chunk that holds its text."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in textbuf.chunks(batches, "t"):
-            raw = [b or b"" for b in part.column("t").to_pylist()]
+            raw = list(dict.fromkeys(part.column("t").to_pylist()))
             media = [to_image(padded(b)) for b in raw]
             cols = [pa.array([hashlib.sha256(b).hexdigest() for b in raw]), pa.array([len(b) for b in raw], pa.int64()), pa.array(media, pa.binary())]
             yield pa.RecordBatch.from_arrays(cols, ["digest", "n_bytes", "media"])
 
-    made = payloads.select(F.coalesce(F.col(text), F.lit("")).cast("binary").alias("t")).mapInArrow(run, "digest string, n_bytes long, media binary")
-    return made.groupBy("digest").agg(F.first("n_bytes").alias("n_bytes"), F.first("media").alias("media"))
+    texts = payloads.select(F.coalesce(F.col(text), F.lit("")).cast("binary").alias("t"))
+    return stored(texts.mapInArrow(run, "digest string, n_bytes long, media binary"), codec="zstd")
 
 
 def features(media: DataFrame) -> DataFrame:
-    """What the stored bytes hold, read back: one row per digest."""
+    """What the stored bytes hold, read back: one row per digest.
+
+    Equal digests have equal bytes, so any of the stored forms tells the same.
+    """
     names = ["digest", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -170,9 +173,10 @@ def features(media: DataFrame) -> DataFrame:
             ]
             yield pa.RecordBatch.from_arrays(cols, names)
 
-    return media.mapInArrow(
+    found = media.mapInArrow(
         run, "digest string, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
     )
+    return found.groupBy("digest").agg(*(F.min(n).alias(n) for n in names[1:]))
 
 
 def resolve(items: DataFrame, resolved: DataFrame, key: str) -> DataFrame:
@@ -198,7 +202,7 @@ def page_html(text_digest: str, caption: str) -> str:
 
 def media_rows(docs: DataFrame, key: str = "doc_id", text: str = "text", caption: str = "source") -> DataFrame:
     """Every text stored, referred to from a page, and resolved again by digest: one row per text."""
-    resolved = cut(features(store(docs, text)))
+    resolved = features(store(docs, text))
     pages = docs.select(key, page_of(F.col(text), F.col(caption)).alias("html"))
     rows = resolve(sequences(pages, key), resolved, key).where(F.col("kind") == "media")
     return rows.select(key, "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "position", "caption")
