@@ -227,7 +227,7 @@ def oracle_sql() -> dict[str, str]:
     out["measure_stage_times"] = "SELECT stage, true AS measured FROM (VALUES ('filtering'), ('ordering'), ('encoding'), ('enumeration'), ('preprocessing'), ('query')) t(stage)"
     out["measure_average_cardinality_triangle"] = filter_sql(TRIANGLE, "social4", 2, average_sql(TRIANGLE))
     before = filter_sql(TRIANGLE, "social25", 0, "SELECT count(*) AS n FROM rels", trees=False)
-    out["measure_pruning_ratio_triangle"] = f"SELECT round(1 - a.n / b.n, 6) AS ratio FROM ({filter_sql(TRIANGLE, 'social25', 2, 'SELECT count(*) AS n FROM rels')}) a, ({before}) b"
+    out["measure_pruning_ratio_triangle"] = f"SELECT CASE WHEN b.n = 0 THEN 0.0 ELSE round(1 - a.n / b.n, 6) END::DOUBLE AS ratio FROM ({filter_sql(TRIANGLE, 'social25', 2, 'SELECT count(*) AS n FROM rels')}) a, ({before}) b"
     out["measure_layout_bytes_triangle"] = filter_sql(TRIANGLE, "social4", steady, "SELECT (4 * (count(*) + count(DISTINCT (eid, a))))::BIGINT AS bytes FROM rels")
     cards = ", ".join(f"(SELECT count(*) FROM rels WHERE eid = {e})::DOUBLE AS c{e}" for e in range(3))
     out["measure_output_bound_triangle"] = f"SELECT round(least(sqrt(c0 * c1 * c2), c0 * c1, c0 * c2, c1 * c2), 3) AS bound FROM ({filter_sql(TRIANGLE, 'social4', 0, 'SELECT ' + cards, trees=False)})"
@@ -245,5 +245,10 @@ def oracle_sql() -> dict[str, str]:
     for layout_ in ("trie", "encoded", "hash"):
         out[f"kernel_{layout_}_iso_bowtie"] = bowtie
     out["match_distributed_filter_tailed_triangle"] = filter_sql(TAILED, "social4", 2, cards_sql(TAILED))
+    out["encoded_relations_triangle"] = filter_sql(TRIANGLE, "social4", steady, "SELECT eid, count(DISTINCT a)::BIGINT AS keys, count(*)::BIGINT AS neighbours FROM rels GROUP BY eid")
+    others = {0: "ext:0:2:0,1", 1: "ext:1:1:0,2", 2: "ext:2:0:1,2"}
+    per = _union([f"SELECT 'edge:{e}' AS pattern_key, c{e}::DOUBLE AS mu, c{e} AS n_sample FROM n UNION ALL SELECT '{k}', CASE WHEN c{e} = 0 THEN 0 ELSE round(t / c{e}, 6) END, c{e} FROM n WHERE c{e} > 0" for e, k in others.items()])
+    sizes = ", ".join(f"(SELECT count(*) FROM edges WHERE la = {TRIANGLE.labels[a]} AND lb = {TRIANGLE.labels[b]})::BIGINT AS c{e}" for e, (a, b) in enumerate(TRIANGLE.edges))
+    out["catalogue_triangle"] = f"WITH {graph_sql('social4')}, n AS (SELECT {sizes}, (SELECT n FROM ({staged_sql(TRIANGLE, 'social4', 'hom', 'count(*) AS n')})) AS t)\n{per}"
     out["bfs_levels_social25"] = f"WITH {graph_sql('social25')}, l0 AS (SELECT min(src) AS v FROM edges), l1 AS (SELECT DISTINCT dst AS v FROM edges WHERE src IN (SELECT v FROM l0)), l2 AS (SELECT DISTINCT dst AS v FROM edges WHERE src IN (SELECT v FROM l1) AND dst NOT IN (SELECT v FROM l1) AND dst NOT IN (SELECT v FROM l0))\nSELECT v, 0 AS level FROM l0 UNION ALL SELECT v, 1 FROM l1 UNION ALL SELECT v, 2 FROM l2"
     return out

@@ -45,7 +45,9 @@ def session_counts(edges: DataFrame, gap: str = "30 minutes", late: str = "1 hou
 
 
 def new_edges(edges: DataFrame, late: str = "1 hour") -> DataFrame:
-    """Each edge once within the watermark."""
+    """Each edge once: within the watermark of a stream, or in all of a batch."""
+    if not edges.isStreaming:
+        return edges.dropDuplicates(["src", "dst"])
     return edges.withWatermark("ts", late).dropDuplicatesWithinWatermark(["src", "dst"])
 
 
