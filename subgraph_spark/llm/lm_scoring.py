@@ -379,8 +379,6 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", held_mod: in
     segments, bits = count(rows.where(~F.col("held")).select("t"))
     total, distinct = segments.agg(F.coalesce(F.sum("tokens"), F.lit(0)), F.coalesce(F.sum("words"), F.lit(0))).first()
 
-    parts = [spark.sparkContext.broadcast(f) for f in filters(segments, bits, max_filter_bytes)]
-
     # with more parts than one, levels found so far travel with the texts from pass to pass
     def look(shared):
         def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -394,12 +392,13 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", held_mod: in
 
         return run
 
-    state = rows.withColumn("levels", F.lit(None).cast("binary"))
-    for shared in parts[:-1]:
-        state = cut(state.mapInArrow(look(shared), f"k {kind}, held boolean, t string, levels binary"))
-
+    state, last = rows.withColumn("levels", F.lit(None).cast("binary")), None
+    for part in filters(segments, bits, max_filter_bytes):
+        if last is not None:  # one part is held at a time: what it found is written down before the next comes
+            state = cut(state.mapInArrow(look(last), f"k {kind}, held boolean, t string, levels binary"))
+            last.unpersist()
+        last = spark.sparkContext.broadcast(part)
     hot = spark.sparkContext.broadcast(_hot(segments, hot_words))
-    last = parts[-1]
     triples, times = level_triples(state.where(~F.col("held")), last)
     w = fit_weights(triples, times, total, distinct) if len(times) else np.full(TOP_LEVEL + 1, 0.1)
 
