@@ -112,8 +112,8 @@ def _delta(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Matches that the last tenth of events completes, by delta joins: edge 0-1-0 paths of two users and a key."""
     q = QueryGraph.of((0, 1, 0), [(0, 1), (1, 2)])
     g = graph(spark, sf_dir, "activity")
-    old = DataGraph(g.vertices, g.edges.where("(src + dst) % 10 <> 0"))
-    return streaming.match_delta(q, old, g.edges.where("(src + dst) % 10 = 0"))
+    old = DataGraph(g.vertices, g.edges.where("(src + dst) % 10 <> 1"))
+    return streaming.match_delta(q, old, g.edges.where("(src + dst) % 10 = 1"))
 
 
 def _windows(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -327,7 +327,7 @@ SELECT l.event_id, r.previous FROM (SELECT * FROM events WHERE event_type = 'cli
     edges_of = "e AS (SELECT event_id, ts, user_id * 2 AS src, CAST(json_extract(props, '$.k') AS BIGINT) * 2 + 1 AS dst FROM events WHERE json_extract(props, '$.k') IS NOT NULL)"
     out["stream_windows_batch"] = f"WITH {edges_of}\nSELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS start, count(*)::BIGINT AS n FROM e GROUP BY 1"
     out["stream_two_hop_batch"] = f"WITH {edges_of}\nSELECT x.src AS a, x.dst AS via, y.src AS b FROM e x JOIN e y ON x.dst = y.dst AND y.ts >= x.ts AND y.ts <= x.ts + INTERVAL 600 SECONDS AND x.src <> y.src"
-    out["stream_match_delta"] = with_graph("activity", "SELECT a.src AS u0, a.dst AS u1, b.dst AS u2 FROM edges a JOIN edges b ON a.dst = b.src WHERE a.la = 0 AND a.lb = 1 AND b.lb = 0 AND ((a.src + a.dst) % 10 = 0 OR (b.src + b.dst) % 10 = 0)")
+    out["stream_match_delta"] = with_graph("activity", "SELECT a.src AS u0, a.dst AS u1, b.dst AS u2 FROM edges a JOIN edges b ON a.dst = b.src WHERE a.la = 0 AND a.lb = 1 AND b.lb = 0 AND ((a.src + a.dst) % 10 = 1 OR (b.src + b.dst) % 10 = 1)")
     out["plan_core_forest"] = CORE_SQL
     out["plan_semijoin_counts"] = COMPLEXITY_SQL
     out |= matrix.oracle_sql()
