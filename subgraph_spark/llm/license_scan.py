@@ -1,7 +1,8 @@
 """License scans: ordered signature rules behind a keyword prefilter.
 
-Hundreds of regexes are generated from families x versions x phrasings. A text is searched for each
-family's keywords first; only the rules of families whose keyword occurs run. Overlapping detections are
+Clauses of license texts are written one by one; what names a license is matched by hundreds of regexes that
+families, versions and phrasings give. A text is searched for the rules' keywords first; only rules whose keyword
+occurs run. Overlapping detections are
 resolved in rule order: a detection is suppressed if its interval is contained in that of a detection of
 higher priority (equal intervals: the earlier rule).
 
@@ -65,13 +66,49 @@ PHRASINGS = [
     (3, 0.85, r"(?:copy of|text of|see) the (?:gnu )?{name}{version}"),
     (4, 0.8, r"(?:the )?(?:gnu )?{name}{version}"),
 ]
-#: Fixed sentences that name no license: (label, keyword, regex).
+#: Clauses of license texts as (label, keyword, regex) over words joined by a blank.
 SENTENCES = [
     ("mit", "permission is hereby granted", r"permission is hereby granted free of charge to any person obtaining a copy"),
+    ("mit", "above copyright notice and this permission", r"the above copyright notice and this permission notice (?:including the next paragraph )?shall be included in all copies"),
+    ("mit", "to deal in the software without restriction", r"to deal in the software without restriction including without limitation the rights"),
     ("isc", "permission to use copy modify", r"permission to use copy modify and or distribute this software for any purpose"),
+    ("isc", "author disclaims all warranties", r"the author disclaims all warranties with regard to this software"),
     ("bsd", "redistribution and use", r"redistribution and use in source and binary forms with or without modification"),
+    ("bsd", "redistributions of source code", r"redistributions of source code must retain the (?:above )?copyright notice"),
+    ("bsd", "redistributions in binary form", r"redistributions in binary form must reproduce the (?:above )?copyright notice"),
+    ("bsd", "neither the name of", r"neither the name of (?:\S+ ){1,12}nor the names of (?:its|their|the) contributors may be used to endorse"),
+    ("bsd", "mentioning features or use", r"all advertising materials mentioning features or use of this software must display"),
     ("zlib", "without any express", r"this software is provided as is without any express or implied warranty"),
+    ("zlib", "must not be misrepresented", r"the origin of this software must not be misrepresented"),
+    ("zlib", "altered source versions", r"altered source versions must be plainly marked as such"),
     ("unlicense", "public domain", r"free and unencumbered software released into the public domain"),
+    ("unlicense", "dedicate any and all copyright", r"dedicate any and all copyright interest in the software to the public domain"),
+    ("apache", "except in compliance with the license", r"you may not use this file except in compliance with the license"),
+    ("apache", "basis without warranties", r"distributed on an as is basis without warranties or conditions of any kind"),
+    ("apache", "patent license to make", r"royalty free irrevocable (?:except as stated in this section )?patent license to make have made use"),
+    ("apache", "foundation asf under one or more", r"licensed to the \S+ software foundation asf under one or more contributor license agreements"),
+    ("gpl", "is free software", r"is free software you can redistribute it and or modify it under the terms of the gnu general public license"),
+    ("gpl", "you should have received a copy", r"you should have received a copy of the gnu general public license"),
+    ("gpl", "copyleft license for software", r"is a free copyleft license for software and other kinds of works"),
+    ("lgpl", "lesser general public license", r"modify it under the terms of the gnu lesser general public license"),
+    ("lgpl", "work that uses the library", r"(?:called )?a work that uses the library"),
+    ("agpl", "affero general public license", r"modify it under the terms of the gnu affero general public license"),
+    ("agpl", "interacting with it remotely", r"all users interacting with it remotely through a computer network"),
+    ("mpl", "source code form is subject", r"this source code form is subject to the terms of the mozilla public license"),
+    ("mpl", "incompatible with secondary licenses", r"this source code form is incompatible with secondary licenses"),
+    ("epl", "accompanying materials are made available", r"this program and the accompanying materials are made available under the terms of the eclipse public license"),
+    ("cddl", "contents of this file are subject", r"the contents of this file are subject to the terms of the common development and distribution license"),
+    ("boost", "machine executable object code", r"solely in the form of machine executable object code generated by a source language processor"),
+    ("artistic", "standard version", r"you may (?:make and give away|distribute) verbatim copies of the (?:source form of the )?standard version"),
+    ("cc0", "rights to the work worldwide", r"waiving all of (?:his or her|their) rights to the work worldwide"),
+    ("cc_by", "give appropriate credit", r"you must give appropriate credit provide a link to the license and indicate if changes were made"),
+    ("cc_by_sa", "distribute your contributions under the same", r"you must distribute your contributions under the same license as the original"),
+    ("cc_by_nc", "may not use the material for commercial", r"you may not use the material for commercial purposes"),
+    ("cc_by_nd", "may not distribute the modified", r"if you remix transform or build upon the material you may not distribute the modified material"),
+    ("odbl", "produced work", r"you may publicly use (?:this|the) database in a produced work"),
+    ("proprietary", "unauthorized copying of this", r"unauthorized copying of this (?:file|software|document) via any medium is strictly prohibited"),
+    ("proprietary", "trade secret", r"contains (?:confidential information and )?trade secrets? of"),
+    ("proprietary", "no part of this", r"no part of this (?:publication|book|work|document) may be reproduced"),
 ]
 
 

@@ -545,6 +545,26 @@ def test_license_rules_suppress_contained_detections():
     assert [x[2] for x in found] == ["lgpl"] and found[0][3] == 1.0
 
 
+def test_license_labels_equal_all_rules_without_gates(texts):
+    made = ["Neither the name of the University nor the names of its contributors may be used to endorse it", "by waiving all of his or her rights to the work worldwide", "GPL v2 or later; see the Apache License, Version 2.0. All rights reserved.", "cc by nc sa 4.0, BSD license, unlicense", "free and unencumbered software released into the public domain"]
+    for t in [*list(texts.values())[:60], *made]:
+        joined = " ".join(license_scan.WORD.findall((t or "").translate(LOWER)))
+        kept = []
+        for rule in license_scan.rules():
+            for m in rule.pattern.finditer(joined):
+                assert any(w in m[0] or w in joined for w in rule.keywords), rule
+                if not any(a <= m.start() and m.end() <= b for a, b, _ in kept):
+                    kept.append((*m.span(), rule.label))
+        base = {label for phrase, label in license_scan.BASE.items() if f" {phrase} " in f" {joined} "}
+        assert license_scan.scan(t)["labels"] == ",".join(sorted(base | {x[2] for x in kept}))
+
+
+def test_every_clause_holds_its_keyword():
+    for label, keyword, pattern in license_scan.SENTENCES:
+        plain = re.sub(r"\(\?:([^()|]*)[^()]*\)\??|\\S\+", r"\1", pattern)
+        assert keyword in " ".join(plain.split()) or keyword in pattern, (label, keyword)
+
+
 def test_license_edge_cases(odd, nothing):
     assert license_scan.scan_table(odd).count() == len(ODD) and license_scan.scan_table(nothing).count() == 0
 
