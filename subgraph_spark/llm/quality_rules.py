@@ -145,7 +145,8 @@ def cascade(rules: Sequence[Rule]) -> Column:
 def judge(docs: DataFrame, rules: Sequence[Rule] | None = None, text: str = "text", sample_rows: int = SAMPLE_ROWS) -> DataFrame:
     """docs with the measures, base_failed and kept; the cascade's order comes from a bounded sample."""
     rules = list(rules or default_rules(text))
-    head = docs.sparkSession.createDataFrame(docs.select(text).limit(sample_rows).toArrow())
+    taken = docs.select(text).limit(sample_rows).collect()  # partition by partition, until there are enough
+    head = docs.sparkSession.createDataFrame([(r[0],) for r in taken], f"`{text}` string")
     sample = measures(head, text).persist(StorageLevel.MEMORY_AND_DISK)
     try:
         ordered = order_rules(rules, estimate(sample, rules))
