@@ -24,7 +24,7 @@ import unicodedata
 import zlib
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
-from itertools import chain, pairwise
+from itertools import chain, pairwise, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -189,8 +189,12 @@ class WordBpe:
         """(ids, offsets): the ids of all texts as little-endian unsigned 32-bit integers, and where each begins."""
         pieces = [self.pieces(t) for t in texts]
         words = list(chain.from_iterable(pieces))
-        self.learn(words)
-        k = np.fromiter(map(self.known.__getitem__, words), np.int64, len(words))
+        k = np.fromiter(map(self.known.get, words, repeat(-1)), np.int64, len(words))
+        missing = np.flatnonzero(k < 0)
+        if len(missing):  # only words not met before are looked up twice
+            new = [words[i] for i in missing.tolist()]
+            self.learn(new)
+            k[missing] = np.fromiter(map(self.known.__getitem__, new), np.int64, len(new))
         size = self.begin[k + 1] - self.begin[k]
         ends = np.cumsum(size)
         place = np.repeat(self.begin[k] - (ends - size), size) + np.arange(ends[-1] if len(ends) else 0)
