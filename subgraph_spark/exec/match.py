@@ -41,10 +41,20 @@ def prepare(q: QueryGraph, g: DataGraph, sweeps: int | str = 2, mode: str = "key
     return Prepared(q, rels, cards, density.plan(q, cards))
 
 
+#: Bytes of filtered relations below which every task builds the whole encoded layout: 16 per tuple.
+SMALL_BYTES = 16 << 20
+
+
 def choose(p: Prepared, limit: int | None = None) -> str:
-    """A physical operator by size: broadcast seeds for long queries over small relations, else DataFrame steps."""
-    small = 16 * sum(p.cards.values()) <= local.SEED_BYTES
-    return "seeds" if small and (p.q.n > 8 or limit is not None) else "stepwise"
+    """A physical operator by the relations' size and the query's shape.
+
+    Cyclic queries over small relations run the profile's kernel on the encoded layout in every task; so do long
+    queries and those with a limit as far as relations may be broadcast at all. Others take DataFrame steps.
+    """
+    size = 16 * sum(p.cards.values())
+    if split(p.q).core_vertices and size <= SMALL_BYTES:
+        return "seeds"
+    return "seeds" if size <= local.SEED_BYTES and (p.q.n > 8 or limit is not None) else "stepwise"
 
 
 def enumerate_(p: Prepared, physical: str = "stepwise", semantics: str = "hom", limit: int | None = None, profile: str = "small", **options) -> DataFrame:
