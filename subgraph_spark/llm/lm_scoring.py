@@ -191,7 +191,8 @@ def count(train: DataFrame, segment_bytes: int = 4 << 20) -> tuple[DataFrame, in
     bits = max(5, (size // segment_bytes).bit_length())
     packed = train.mapInArrow(_counter(bits), "segment long, ngram int, hashes binary, counts binary")
     built = packed.groupBy("segment").applyInArrow(_build, "segment long, words long, tokens long, pairs long, hashes binary, counts binary, bits binary")
-    return cut(built), bits
+    # no more files than segments, however many partitions the shuffle has
+    return cut(built.coalesce(1 << bits)), bits
 
 
 # ---- probing
