@@ -312,6 +312,50 @@ def test_near_edge_cases(odd, nothing):
 # ---- language
 
 
+def test_components_in_one_task_and_in_rounds_agree(spark):
+    rng = np.random.default_rng(4)
+    links = spark.createDataFrame([(int(a), int(b)) for a, b in rng.integers(0, 300, (260, 2))], "a long, b long")
+    here = {tuple(r) for r in near_dedup.components(links, local=1 << 20).collect()}
+    rounds = {tuple(r) for r in near_dedup.components(links, local=-1).collect()}
+    assert here == rounds | {(v, v) for v in {root for _, root in rounds} | {k for k, _ in here} - {k for k, _ in rounds}}
+
+
+def test_near_copies_of_a_hot_text_equal_brute_force(spark):
+    rng = np.random.default_rng(9)
+    base = [f"w{i}" for i in range(60)]
+    texts = []
+    for k in range(400):  # near copies with few and with many edits, some of which they share
+        words = list(base)
+        for at in rng.choice(60, rng.integers(0, 9), replace=False):
+            words[at] = f"x{at}_{rng.integers(0, 3)}" if k % 3 else f"y{k}_{at}"
+        texts.append(" ".join(words))
+    texts += ["other words stand in this text here", ""]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["component_id"] for r in near_dedup.classes(docs).collect()}
+    sets = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in (t.split() for t in texts)]
+    root = list(range(len(texts)))
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in range(len(sets)):
+        for j in range(i):
+            if sets[i] and 100 * len(sets[i] & sets[j]) >= 75 * len(sets[i] | sets[j]):
+                a, b = sorted((find(i), find(j)))
+                root[b] = a
+    assert got == {i: find(i) for i in range(len(texts))}
+    assert 2 < len(set(got.values())) < 400
+
+
+def test_near_duplicates_of_repeated_ids(spark):
+    a, b = " ".join(f"a{i}" for i in range(30)), " ".join(f"b{i}" for i in range(30))
+    docs = spark.createDataFrame([(5, a), (5, b), (7, a), (3, b + " more"), (None, a), (9, None), (9, None)], "doc_id long, text string")
+    got = sorted((str(r["doc_id"]), str(r["component_id"]), r["n_shingles"]) for r in near_dedup.classes(docs).collect())
+    assert got == sorted([("5", "5", 26), ("5", "3", 26), ("7", "5", 26), ("3", "3", 27), ("None", "None", 26), ("9", "9", 0), ("9", "9", 0)])
+
+
 def test_language_held_out_accuracy(spark):
     got = queries.op5_language_id(spark, SMALL).join(spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "lang"), "doc_id").collect()
     held = [r for r in got if r["held_out"]]
