@@ -5,23 +5,25 @@ Values that do not depend on the machine have SQL; times are in the reports of `
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from subgraph_spark import plan_queries
-from subgraph_spark.baselines import orders
+from subgraph_spark.baselines import candidates, orders
 from subgraph_spark.exec.match import enumerate_, estimate, exists, match, prepare
 from subgraph_spark.filter.filters import relation_filter
 from subgraph_spark.filter.relations import by_label
-from subgraph_spark.graph import helpers
+from subgraph_spark.graph import helpers, sources
 from subgraph_spark.graph.model import DataGraph
 from subgraph_spark.layout import encode as layout
 from subgraph_spark.measure import experiments, measures
 from subgraph_spark.plan import controls, density
 from subgraph_spark.query.catalogue import pattern
-from subgraph_spark.query.pattern import QueryGraph
+from subgraph_spark.query.pattern import QueryGraph, parse
+from subgraph_spark.session import checkpoint_root, stored
 from subgraph_spark.workload_sql import average_sql, cards_sql, filter_sql, graph_sql, match_sql, prune_sql, staged_sql, with_graph
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -166,10 +168,22 @@ def queries() -> dict[str, Query]:
         out[f"kernel_{layout_}_iso_bowtie"] = _on("social4", lambda g, l=layout_: match(BOWTIE, g, "iso", physical="seeds", layout=l))
     out["match_iso_large_profile_bowtie"] = _on("social4", lambda g: match(BOWTIE, g, "iso", physical="seeds", profile="large"))
     out["match_distributed_filter_tailed_triangle"] = _on("social4", lambda g: measures.relation_cardinality(relation_filter(TAILED, g, 2, local_bytes=0)))
+    out["induced_even_social4"] = _on("social4", lambda g: helpers.induced(g, g.vertices.where("v % 2 = 0").select("v")).edges.select("src", "dst"))
+    out["match_parsed_text"] = _on("social4", lambda g: match(parse("(a:0)-(b:1)-(c:2), (a)-(c)"), g))
+    out["store_round_trip_triangle"] = _on("social4", _stored)
+    out["sink_round_trip_triangle"] = _on("social4", lambda g: stored(match(TRIANGLE, g)))
+    out["aux_index_tree_square"] = _on("social4", lambda g: candidates.aux_index(by_label(SQUARE, g), "tree").groupBy("eid").agg(F.count("*").alias("keys")))
     out["bfs_levels_social25"] = _on("social25", lambda g: helpers.bfs_levels(g, _first(g), 2))
     return out
 
 
+def _stored(g: DataGraph) -> DataFrame:
+    """Matches on a graph written by label pair and read again."""
+    path = f"{checkpoint_root(g.spark)}/graph-{uuid.uuid4().hex}"
+    sources.save(g, path)
+    return match(TRIANGLE, sources.load(g.spark, path))
+
+
 def _first(g: DataGraph) -> int:
     return g.edges.agg(F.min("src")).first()[0]
 
@@ -250,5 +264,9 @@ def oracle_sql() -> dict[str, str]:
     per = _union([f"SELECT 'edge:{e}' AS pattern_key, c{e}::DOUBLE AS mu, c{e} AS n_sample FROM n UNION ALL SELECT '{k}', CASE WHEN c{e} = 0 THEN 0 ELSE round(t / c{e}, 6) END, c{e} FROM n WHERE c{e} > 0" for e, k in others.items()])
     sizes = ", ".join(f"(SELECT count(*) FROM edges WHERE la = {TRIANGLE.labels[a]} AND lb = {TRIANGLE.labels[b]})::BIGINT AS c{e}" for e, (a, b) in enumerate(TRIANGLE.edges))
     out["catalogue_triangle"] = f"WITH {graph_sql('social4')}, n AS (SELECT {sizes}, (SELECT n FROM ({staged_sql(TRIANGLE, 'social4', 'hom', 'count(*) AS n')})) AS t)\n{per}"
+    out["induced_even_social4"] = with_graph("social4", "SELECT src, dst FROM edges WHERE src % 2 = 0 AND dst % 2 = 0")
+    out["match_parsed_text"] = out["store_round_trip_triangle"] = out["sink_round_trip_triangle"] = match_sql(TRIANGLE, "social4")
+    tree = [SQUARE.eid(u, p) for u, p in candidates.spanning_tree(SQUARE) if p is not None]
+    out["aux_index_tree_square"] = filter_sql(SQUARE, "social4", 0, f"SELECT eid, count(DISTINCT a)::BIGINT AS keys FROM rels WHERE eid IN ({', '.join(map(str, tree))}) GROUP BY eid", trees=False)
     out["bfs_levels_social25"] = f"WITH {graph_sql('social25')}, l0 AS (SELECT min(src) AS v FROM edges), l1 AS (SELECT DISTINCT dst AS v FROM edges WHERE src IN (SELECT v FROM l0)), l2 AS (SELECT DISTINCT dst AS v FROM edges WHERE src IN (SELECT v FROM l1) AND dst NOT IN (SELECT v FROM l1) AND dst NOT IN (SELECT v FROM l0))\nSELECT v, 0 AS level FROM l0 UNION ALL SELECT v, 1 FROM l1 UNION ALL SELECT v, 2 FROM l2"
     return out
