@@ -79,3 +79,20 @@ def test_sessions_and_repeated_edges(spark, tmp_path):
     assert sorted(r["n"] for r in got.collect()) == [1, 1, 2]
     assert streaming.new_edges(e).count() == 2
     assert np.isclose(match(pattern("triangle"), graph(spark, SMALL, "social4")).count(), 454)
+
+
+def test_late_rows_and_repeated_edges_of_a_stream(spark, tmp_path):
+    """A row behind the watermark is in no window, and a repeated edge comes once."""
+    schema = streaming.EVENTS.replace("TIMESTAMP_NTZ", "STRING")
+    batches = [["10:00:00", "12:30:00"], ["12:40:00"], ["10:05:00", "12:45:00"], ["18:00:00"], ["18:01:00"]]
+    for k, times in enumerate(batches):
+        made = [(10 * k + i, f"2024-01-01 {t}", 1, "click", 0.0, '{"k": 3}') for i, t in enumerate(times)]
+        spark.createDataFrame(made, schema).withColumn("ts", F.col("ts").cast("timestamp_ntz")).coalesce(1).write.mode("append").parquet(str(tmp_path / "events"))
+    stream = streaming.edge_stream(spark, str(tmp_path / "events"))
+    for name, frame in (("late_windows", streaming.windowed_counts(stream, "1 hour", None, "1 hour")), ("late_edges", streaming.new_edges(stream, "1 hour"))):
+        run = frame.writeStream.format("memory").queryName(name).outputMode("append").option("checkpointLocation", str(tmp_path / name)).trigger(availableNow=True).start()
+        run.awaitTermination(120)
+    counts = {r["start"].strftime("%H"): r["n"] for r in spark.table("late_windows").collect()}
+    assert counts["12"] == 3 and counts["10"] == 1
+    assert spark.table("late_edges").select("src", "dst").distinct().count() == 1
+    assert spark.table("late_edges").count() < 7
