@@ -9,7 +9,8 @@ holds its counts and sized by its own items, so nothing is gathered but finished
 Probability of a word after another: weight * pair share + (1 - weight) * word share, where the weight
 depends on the level of the first word's count and is fitted by leave-one-out expectation maximisation on all
 training texts: the estimate needs only how often each triple of levels (first word, pair, word) occurs, which
-is counted in one distributed pass and of at most (TOP_LEVEL + 1) ** 3 cells. Each text begins after a start mark and ends with an end token.
+is counted in one distributed pass and of at most (TOP_LEVEL + 1) ** 3 cells; the filter's false positives, of a
+known share, are taken out of these counts. Each text begins after a start mark and ends with an end token.
 
 What is broadcast is bounded: filters of at most ``max_filter_bytes`` (more than that is done in several
 passes, one broadcast each) and exact counts of at most ``hot_words`` most frequent words. Counts of all other
@@ -256,10 +257,34 @@ def share(count_: np.ndarray, total: int, distinct: int) -> np.ndarray:
     return (count_ + SMOOTH) / (total + SMOOTH * (distinct + 1))
 
 
+#: Share of items that are not in the filter but are found in it.
+FALSE_SHARE = (1 - math.exp(-HASHES / BITS_PER_ITEM)) ** HASHES
+
+
+def true_times(lv: dict[str, np.ndarray], times: np.ndarray, false: float = FALSE_SHARE) -> tuple[dict[str, np.ndarray], np.ndarray]:
+    """Triples of levels with the times expected without the filter's false positives, whose share is known.
+
+    A level is found one too high with that share, two too high with its square and so on, for each of the three
+    alone. Taken as they are found, they would pass for second occurrences of pairs that occur once.
+    """
+    names, width = list(lv), TOP_LEVEL + 1
+    cells = np.zeros((width,) * 3)
+    np.add.at(cells, tuple(lv[k] for k in names), times)
+    for axis in range(3):
+        found = np.moveaxis(cells, axis, 0)
+        spilt = np.zeros(found.shape[1:])
+        for level in range(width):
+            found[level] = np.maximum(0.0, found[level] / (1 - false) - spilt)
+            spilt = false * (spilt + found[level])
+    at = np.nonzero(cells)
+    return dict(zip(names, at, strict=True)), cells[at]
+
+
 def fit_weights(lv: dict[str, np.ndarray], times: np.ndarray, total: int, distinct: int, rounds: int = 20) -> np.ndarray:
     """Weight of the pair share by level of the first word: leave-one-out expectation maximisation over triples of
     levels that occur so many times."""
     c1, c2, c = (count_of_level(lv[k]) for k in ("prev", "pair", "word"))
+    c2 = np.minimum(c2, c1)  # no pair occurs more often than its first word
     pair = np.clip(c2 - 1, 0, None) / np.maximum(c1 - 1, 1)
     pair = np.minimum(pair, 1)
     word = share(np.clip(c - 1, 0, None), total, distinct)
@@ -401,7 +426,7 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", held_mod: in
         last = spark.sparkContext.broadcast(part)
     hot = spark.sparkContext.broadcast(_hot(segments, hot_words))
     triples, times = level_triples(state.where(~F.col("held")), last)
-    w = fit_weights(triples, times, total, distinct) if len(times) else np.full(TOP_LEVEL + 1, 0.1)
+    w = fit_weights(*true_times(triples, times), total, distinct) if len(times) else np.full(TOP_LEVEL + 1, 0.1)
 
     def finish(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hot_h, hot_c = hot.value

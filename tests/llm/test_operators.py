@@ -145,6 +145,36 @@ def test_lm_levels_only_rise():
     assert out.max() < lm_scoring.TOP_LEVEL
 
 
+def test_scores_equal_those_of_exact_counts(spark, texts):
+    """The same model from exact counts instead of the filter: false positives may only raise a count, and rarely."""
+    lm = lm_scoring
+    raw = {d: textbuf.buffer(pa.array([t or ""], pa.large_string())) for d, t in texts.items()}
+    toks = {d: lm.tokens(*x) for d, x in raw.items()}
+    grams = {d: (t, lm.before(t, begin), lm.pair_hash(lm.before(t, begin), t)) for d, (t, begin) in toks.items()}
+    train = [d for d in texts if crc(d) % 10]
+    one, two = collections.Counter(), collections.Counter()
+    for d in train:
+        one.update(grams[d][0].tolist())
+        two.update(grams[d][2].tolist())
+
+    def levels(d):
+        t, prev, pair = grams[d]
+        ended = one[int(lm.END)]  # the start mark counts as an end
+        of = lambda c, h: lm.levels_of(np.array([c[x] for x in h.tolist()]))
+        first = of(one, prev)
+        first[prev == lm.START] = lm.levels_of(np.array([ended]))[0]
+        return {"word": of(one, t), "prev": first, "pair": of(two, pair)}
+
+    lv = {d: levels(d) for d in texts}
+    total, distinct = sum(one.values()), len(one)
+    w = lm.fit_weights({k: np.concatenate([lv[d][k] for d in train]) for k in ("word", "prev", "pair")}, np.ones(sum(len(grams[d][0]) for d in train)), total, distinct)
+    want = {d: float(lm.log_share(lv[d], w, total, distinct).sum()) for d in texts}
+    got = {r["doc_id"]: r["score"] for r in queries.op1_lm_scoring(spark, SMALL).collect()}
+    assert got.keys() == want.keys()
+    near = [abs(got[d] - want[d]) <= 0.05 * abs(want[d]) for d in texts]
+    assert sum(near) >= 0.95 * len(near)
+
+
 # ---- media columns
 
 
