@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from subgraph_spark.llm import textbuf
-from subgraph_spark.session import cut, release
+from subgraph_spark.session import cut, discard, stored
 
 SPAN = 200
 GRAM = 40
@@ -246,11 +246,10 @@ def repeated_ranges(docs: DataFrame) -> DataFrame:
     start, length, off = F.shiftright("place", 16), F.shiftright("place", 8).bitwiseAND(F.lit(255)), F.col("place").bitwiseAND(F.lit(255))
     # most anchors occur once: their rows end at the first join. Both of its sides are exchanged for it alone, so
     # that the rows of an anchor with many copies can be split over tasks
-    shared = cut(anchors(docs).groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1").select("anchor"))
-    rows = cut(run_rows(docs).join(shared, "anchor", "left_semi"))
-    release(docs.sparkSession)
-    kinds = cut(rows.groupBy("anchor", "run").agg(F.count("*").alias("n"), F.first("k").alias("k"), F.first("place").alias("place")))
-    release(docs.sparkSession)  # the exchanges of all runs are over
+    shared = stored(anchors(docs).groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1").select("anchor"))
+    rows = stored(run_rows(docs).join(shared, "anchor", "left_semi"))
+    discard(shared)
+    kinds = stored(rows.groupBy("anchor", "run").agg(F.count("*").alias("n"), F.first("k").alias("k"), F.first("place").alias("place")))
     again = kinds.where("n > 1").select("anchor", "run")
     whole = rows.join(again, ["anchor", "run"]).select("k", start.alias("first"), (start + length).alias("last"))
 
