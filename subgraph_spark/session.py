@@ -59,11 +59,6 @@ def discard(*frames: DataFrame) -> None:
             fs.delete(found, True)
 
 
-def release(spark: SparkSession) -> None:
-    """Let Spark remove the shuffle files of finished jobs now: it does so when the driver collects their handles."""
-    spark.sparkContext._jvm.System.gc()
-
-
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
