@@ -22,6 +22,7 @@ with no training texts all counts are 0 and shares are those of the smoothing al
 
 from __future__ import annotations
 
+import io
 import math
 from collections.abc import Iterable, Iterator
 
@@ -42,7 +43,9 @@ END, START = U64(0x5851F42D4C957F2D), U64(0x14057B7EF767814F)
 SMOOTH = 0.1
 FLUSH = 2_000_000
 #: Text bytes looked up at once; with the filter part they are what a scoring worker holds.
-LOOK = 1 << 20
+LOOK = 1 << 19
+#: N-grams of each length whose levels a worker remembers, and the least level worth it at first.
+REMEMBERED, LEAST_LEVEL = 1 << 18, 4
 
 
 def levels_of(counts: np.ndarray) -> np.ndarray:
@@ -85,17 +88,23 @@ def pair_hash(prev: np.ndarray, tok: np.ndarray) -> np.ndarray:
 
 
 def _pack(order: int, hashes: list[np.ndarray], bits: int) -> Iterator[pa.RecordBatch]:
-    """One row per segment: distinct hashes and their counts."""
-    h, c = np.unique(np.concatenate(hashes), return_counts=True)
-    segment = (h >> U64(64 - bits)).astype(np.int64) if bits else np.zeros(len(h), np.int64)
-    at = np.searchsorted(segment, np.arange((1 << bits) + 1))
+    """One row per segment: distinct hashes and their counts. Empties the list it is given."""
+    h = np.concatenate(hashes)
+    hashes.clear()
+    h.sort()
+    first = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
+    c = np.diff(first, append=len(h)).astype(np.uint32)
+    h = h[first]
+    del first
+    at = np.append(np.searchsorted(h, np.arange(1 << bits, dtype=U64) << U64(64 - bits)), len(h))
     full = np.flatnonzero(np.diff(at))
+    at = np.append(at[full], len(h))
     yield pa.RecordBatch.from_arrays(
         [
             pa.array(full),
             pa.array(np.full(len(full), order, np.int32)),
-            pa.array([h[at[s] : at[s + 1]].tobytes() for s in full], pa.binary()),
-            pa.array([c[at[s] : at[s + 1]].astype(np.uint32).tobytes() for s in full], pa.binary()),
+            # segments follow each other in the sorted hashes, so the arrays serve as they are
+            *(pa.Array.from_buffers(pa.binary(), len(full), [None, pa.py_buffer((at * x.itemsize).astype(np.int32)), pa.py_buffer(x)]) for x in (h, c)),
         ],
         ["segment", "ngram", "hashes", "counts"],
     )
@@ -199,35 +208,111 @@ def count(train: DataFrame, segment_bytes: int = 4 << 20) -> tuple[DataFrame, in
 # ---- probing
 
 
+class Seen:
+    """Levels that a worker found before, of the n-grams that took most probes."""
+
+    def __init__(self):
+        self.h, self.level, self.least = np.zeros(0, U64), np.zeros(0, np.int8), LEAST_LEVEL
+
+    def recall(self, h: np.ndarray, out: np.ndarray) -> np.ndarray:
+        """Writes the levels that are known and returns where the others are."""
+        if not len(self.h):
+            return np.arange(len(h))
+        at = np.minimum(np.searchsorted(self.h, h), len(self.h) - 1)
+        known = self.h[at] == h
+        out[known] = self.level[at[known]]
+        return np.flatnonzero(~known)
+
+    def add(self, h: np.ndarray, levels: np.ndarray) -> None:
+        """Remembers new n-grams; if they are too many, those of the lowest levels are left to probes."""
+        keep = levels >= self.least
+        new, first = np.unique(h[keep], return_index=True)
+        at = np.searchsorted(self.h, new)
+        self.h, self.level = np.insert(self.h, at, new), np.insert(self.level, at, levels[keep][first])
+        while len(self.h) > REMEMBERED:
+            self.least += 1
+            keep = self.level >= self.least
+            self.h, self.level = self.h[keep], self.level[keep]
+
+
 class Filter:
-    """Segments first..first+len-1 of the filter as one bit array."""
+    """Segments first..first+len-1 of the filter as one bit array; parts are their bytes, or where in raw each begins and ends."""
 
-    def __init__(self, bits: int, first: int, parts: list[memoryview]):
+    def __init__(self, bits: int, first: int, parts: list, raw: bytes | None = None):
+        if raw is None:
+            ends = np.cumsum([0, *map(len, parts)])
+            raw, parts = b"".join(parts), np.stack([ends[:-1], ends[1:]], 1)
+        begin, end = np.array(parts, np.int64).reshape(-1, 2).T
         self.shift = U64(64 - bits)
-        self.first, self.n = first, len(parts)
-        sizes = np.array([len(p) for p in parts], np.int64)
-        self.base = (np.concatenate([[0], np.cumsum(sizes)])[:-1] * 8).astype(U64)
-        self.size = np.maximum(sizes * 8, 1).astype(U64)
-        self.empty = sizes == 0
-        self.data = np.frombuffer(b"".join(parts) or b"\0", np.uint8)
+        self.first, self.n = first, len(begin)
+        self.base = (begin * 8).astype(U64)
+        self.size = np.maximum((end - begin) * 8, 1).astype(U64)
+        self.empty = begin == end
+        self.raw = raw or b"\0"
+        self.data = np.frombuffer(self.raw, np.uint8)
+        self.seen = {n: Seen() for n in (1, 2)}
+
+    def __getstate__(self) -> dict:
+        return {k: v for k, v in self.__dict__.items() if k != "data"}  # bytes are written without a copy, arrays are not
+
+    def __setstate__(self, state: dict) -> None:
+        self.__dict__ |= state | {"data": np.frombuffer(state["raw"], np.uint8)}
 
     def levels(self, ngram: int, h: np.ndarray, out: np.ndarray) -> None:
-        """Writes the level of each n-gram whose segment is here."""
+        """Writes the level of each n-gram whose segment is here; those remembered are not probed again."""
+        seen = self.seen[ngram]
+        new = seen.recall(h, out)
+        found = np.full(len(new), -1, np.int64)
+        self.probe(ngram, h[new], found)
+        here = found >= 0
+        out[new[here]] = found[here]
+        seen.add(h[new], found)
+
+    def probe(self, ngram: int, h: np.ndarray, out: np.ndarray) -> None:
+        """The same by probes of the filter alone."""
         segment = (h >> self.shift).astype(np.int64) - self.first
         alive = np.flatnonzero((segment >= 0) & (segment < self.n))
         alive = alive[~self.empty[segment[alive]]]
         out[alive] = 0
+        h, segment = h[alive], segment[alive]
+        size, base = self.size[segment], self.base[segment]
         for level in range(1, TOP_LEVEL):
             if not len(alive):
                 return
-            x, step = starts(ngram, h[alive], level)
-            for k in range(HASHES):
-                s = segment[alive]
-                place = (x + U64(k) * step) % self.size[s] + self.base[s]
-                hit = np.flatnonzero(self.data[(place >> U64(3)).astype(np.int64)] >> (place & U64(7)).astype(np.uint8) & 1)
-                alive, x, step = alive[hit], x[hit], step[hit]
+            x, step = starts(ngram, h, level)
+            # what the first probe leaves has the other bits as a rule, so these are looked at together
+            some = np.flatnonzero(self._bit(x, size, base))
+            x, step, size, base = x[some], step[some], size[some], base[some]
+            all_set = np.ones(len(some), np.uint8)
+            for _ in range(1, HASHES):
+                x += step
+                all_set &= self._bit(x, size, base)
+            kept = np.flatnonzero(all_set)
+            size, base = size[kept], base[kept]
+            some = some[kept]
+            alive, h = alive[some], h[some]
             out[alive] = level
 
+    def _bit(self, x: np.ndarray, size: np.ndarray, base: np.ndarray) -> np.ndarray:
+        """1 where the bit is set that a probe leads to, else 0."""
+        place = x % size
+        place += base
+        return self.data[(place >> U64(3)).view(np.int64)] >> (place & U64(7)).astype(np.uint8) & 1
+
+
+def _part(segments: DataFrame, bits: int, at: int, to: int) -> Filter:
+    """Segments at..to-1, read batch by batch into one place; a batch goes when it was copied, so that the driver holds the part once."""
+    batches = segments.where((F.col("segment") >= at) & (F.col("segment") < to)).select("segment", "bits").toArrow().to_batches()
+    raw, places = io.BytesIO(), [(0, 0)] * (to - at)
+    while batches:
+        batch = batches.pop()
+        for s, stored in zip(batch.column("segment").to_pylist(), batch.column("bits"), strict=True):
+            begin = raw.tell()
+            raw.write(stored.as_buffer())
+            places[s - at] = (begin, raw.tell())
+        batch = stored = None
+    return Filter(bits, at, places, raw.getvalue())
+
 
 def filters(segments: DataFrame, bits: int, max_filter_bytes: int) -> Iterator[Filter]:
     """The filter in parts of at most max_filter_bytes, read one part at a time."""
@@ -238,10 +323,7 @@ def filters(segments: DataFrame, bits: int, max_filter_bytes: int) -> Iterator[F
         while to < 1 << bits and (to == at or held + sizes.get(to, 0) <= max_filter_bytes):
             held += sizes.get(to, 0)
             to += 1
-        rows = segments.where((F.col("segment") >= at) & (F.col("segment") < to)).select("segment", "bits").toArrow()
-        place = {s: i for i, s in enumerate(rows.column("segment").to_pylist())}
-        stored = rows.column("bits")
-        yield Filter(bits, at, [memoryview(stored[place[s]].as_buffer()) if s in place else memoryview(b"") for s in range(at, to)])
+        yield _part(segments, bits, at, to)
         at = to
 
 
@@ -305,8 +387,21 @@ def log_share(lv: dict[str, np.ndarray], w: np.ndarray, total: int, distinct: in
     return np.log10(k * pair + (1 - k) * share(c, total, distinct))
 
 
-def _look_up(f: Filter, toks: np.ndarray, begin: np.ndarray, lv: dict[str, np.ndarray]) -> None:
-    """Fills in the levels of what lies in this part of the filter; the start mark counts as an end token."""
+def cells(lv: dict[str, np.ndarray]) -> np.ndarray:
+    """One number for each triple of levels."""
+    width = TOP_LEVEL + 1
+    return (lv["word"] * width + lv["prev"]) * width + lv["pair"]
+
+
+def of_cells(cell: np.ndarray) -> dict[str, np.ndarray]:
+    """The triples of levels behind their numbers."""
+    width = TOP_LEVEL + 1
+    return {"word": cell // width**2, "prev": cell // width % width, "pair": cell % width}
+
+
+def _look_up(f: Filter, toks: np.ndarray, begin: np.ndarray, lv: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Fills in the levels of what lies in this part of the filter; the start mark counts as an end token. Returns the
+    distinct tokens and where each token is among them."""
     prev = before(toks, begin)
     u, back = np.unique(toks, return_inverse=True)
     got = np.full(len(u), -1)
@@ -321,6 +416,7 @@ def _look_up(f: Filter, toks: np.ndarray, begin: np.ndarray, lv: dict[str, np.nd
     f.levels(2, u2, got2)
     for name, found in (("word", got[back]), ("prev", of_prev), ("pair", got2[back2])):
         lv[name][found >= 0] = found[found >= 0]
+    return u, back
 
 
 def _zero(n: int) -> dict[str, np.ndarray]:
@@ -337,21 +433,21 @@ def _found(part: pa.RecordBatch, n: int) -> dict[str, np.ndarray]:
 
 def level_triples(state: DataFrame, last) -> tuple[dict[str, np.ndarray], np.ndarray]:
     """The triples of levels among the tokens of all texts and how often each occurs; last is the broadcast last part."""
-    width = TOP_LEVEL + 1
+    n_cells = (TOP_LEVEL + 1) ** 3
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = np.zeros(width**3, np.int64)
+        held = np.zeros(n_cells, np.int64)
         for part in textbuf.chunks(batches, "t", LOOK):
             toks, begin = tokens(*textbuf.buffer(part.column("t")))
             lv = _found(part, len(toks))
             _look_up(last.value, toks, begin, lv)
-            held += np.bincount((lv["word"] * width + lv["prev"]) * width + lv["pair"], minlength=width**3)
+            held += np.bincount(cells(lv), minlength=n_cells)
         cell = np.flatnonzero(held)
         yield pa.RecordBatch.from_arrays([pa.array(cell), pa.array(held[cell])], ["cell", "n"])
 
     rows = state.select("t", "levels").mapInArrow(run, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).orderBy("cell").collect()
     cell, n = (np.array([r[c] for r in rows], np.int64) for c in ("cell", "n"))
-    return {"word": cell // width**2, "prev": cell // width % width, "pair": cell % width}, n
+    return of_cells(cell), n
 
 
 # ---- exact counts
@@ -424,21 +520,24 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", held_mod: in
             state = cut(state.mapInArrow(look(last), f"k {kind}, held boolean, t string, levels binary"))
             last.unpersist()
         last = spark.sparkContext.broadcast(part)
+        del part
     hot = spark.sparkContext.broadcast(_hot(segments, hot_words))
     triples, times = level_triples(state.where(~F.col("held")), last)
     w = fit_weights(*true_times(triples, times), total, distinct) if len(times) else np.full(TOP_LEVEL + 1, 0.1)
 
     def finish(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hot_h, hot_c = hot.value
+        log_of_cell = log_share(of_cells(np.arange((TOP_LEVEL + 1) ** 3)), w, total, distinct)
         for part in textbuf.chunks(batches, "t", LOOK):
             toks, begin = tokens(*textbuf.buffer(part.column("t")))
             lv = _found(part, len(toks))
-            _look_up(last.value, toks, begin, lv)
-            model = np.add.reduceat(log_share(lv, w, total, distinct), begin[:-1])
-            at = np.minimum(np.searchsorted(hot_h, toks), max(0, len(hot_h) - 1))
-            known = hot_h[at] == toks if len(hot_h) else np.zeros(len(toks), bool)
-            c = np.where(known, hot_c[at], 0) if len(hot_h) else np.zeros(len(toks), np.int64)
-            logs = np.where(known, np.log10(share(c, total, distinct)), 0.0)
+            u, back = _look_up(last.value, toks, begin, lv)
+            model = np.add.reduceat(log_of_cell[cells(lv)], begin[:-1])
+            at = np.minimum(np.searchsorted(hot_h, u), max(0, len(hot_h) - 1))
+            known = hot_h[at] == u if len(hot_h) else np.zeros(len(u), bool)
+            c = np.where(known, hot_c[at], 0) if len(hot_h) else np.zeros(len(u), np.int64)
+            logs = np.where(known, np.log10(share(c, total, distinct)), 0.0)[back]
+            known = known[back]
             doc = np.repeat(np.arange(part.num_rows), np.diff(begin))
             rest, rest_doc = toks[~known], doc[~known]
             order = np.lexsort((rest, rest_doc))

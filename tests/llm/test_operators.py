@@ -3,6 +3,7 @@
 import collections
 import hashlib
 import math
+import pickle
 import random
 import re
 import zlib
@@ -145,6 +146,63 @@ def test_lm_levels_only_rise():
     assert out.max() < lm_scoring.TOP_LEVEL
 
 
+def _zipf_filter() -> tuple[lm_scoring.Filter, np.ndarray]:
+    """A filter of four segments, and n-grams of which the last half is not in it."""
+    rng = np.random.default_rng(2)
+    h = np.unique(rng.integers(1, 1 << 64, 4000, dtype=np.uint64))
+    lv = lm_scoring.levels_of(np.minimum(rng.zipf(1.3, len(h)), 10**6))
+    parts = []
+    for s in range(4):
+        here = h >> np.uint64(62) == s
+        seg = lm_scoring.Segment(int(lv[here].sum()))
+        seg.add(2, h[here], lv[here])
+        parts.append(memoryview(seg.tobytes()))
+    return lm_scoring.Filter(2, 0, parts), np.concatenate([h, rng.integers(1, 1 << 64, len(h), dtype=np.uint64)])
+
+
+def test_lm_frequent_ngrams_are_probed_once(monkeypatch):
+    f, h = _zipf_filter()
+    probed = []
+    starts = lm_scoring.starts
+    monkeypatch.setattr(lm_scoring, "starts", lambda ngram, x, level: probed.append(len(x)) or starts(ngram, x, level))
+    first, again = np.full(len(h), -1), np.full(len(h), -1)
+    f.levels(2, h, first)
+    once = sum(probed)
+    f.levels(2, h[::-1], again)
+    assert (first[::-1] == again).all()
+    assert (first >= 0).all() and first.max() > 20
+    assert sum(probed) - once < 0.6 * once
+
+
+def test_lm_levels_remembered_are_bounded_and_those_of_the_filter(monkeypatch):
+    monkeypatch.setattr(lm_scoring, "REMEMBERED", 100)
+    f, h = _zipf_filter()
+    want = np.full(len(h), -1)
+    f.probe(2, h, want)
+    rng = np.random.default_rng(3)
+    for _ in range(30):
+        some = rng.permutation(len(h))[:1500]
+        got = np.full(len(some), -1)
+        f.levels(2, some_h := h[some], got)
+        assert (got == want[some]).all()
+        assert 0 < len(f.seen[2].h) <= 100 and (np.diff(f.seen[2].h) > 0).all()
+    kept = np.isin(some_h, f.seen[2].h)
+    assert want[some][kept].min() >= f.seen[2].least > lm_scoring.LEAST_LEVEL
+
+
+def test_lm_filter_travels_whole_and_once(spark, texts):
+    segments, bits = lm_scoring.count(spark.createDataFrame([(t,) for t in texts.values()], "t string"))
+    f = next(lm_scoring.filters(segments, bits, 1 << 30))
+    written = pickle.dumps(f, 5)
+    assert len(written) < len(f.data) + (64 << bits) + 4096  # the bits once, and a few numbers of each segment
+    again = pickle.loads(written)
+    held = {r["segment"]: r["bits"] for r in segments.collect()}
+    for s, bits_of in held.items():
+        begin = int(again.base[s]) // 8
+        assert again.data[begin : begin + int(again.size[s]) // 8].tobytes() == bytes(bits_of)
+    assert sum(map(len, held.values())) == len(again.data)
+
+
 def test_scores_equal_those_of_exact_counts(spark, texts):
     """The same model from exact counts instead of the filter: false positives may only raise a count, and rarely."""
     lm = lm_scoring
